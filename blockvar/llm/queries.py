@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from blockvar.llm import flac, language_id, line_dedup, packing, quality_rules, suffix_array, warc
+from blockvar.llm import flac, language_id, line_dedup, ngram_jaccard, packing, quality_rules, suffix_array, warc
 from blockvar.llm.common import table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_suffix_array": lambda spark, sf_dir: suffix_array.remove_repeats(table(spark, sf_dir, "documents"), keep="digest"),
     "op2_line_dedup": lambda spark, sf_dir: line_dedup.remove_line_runs(table(spark, sf_dir, "documents"), keep="digest"),
+    "op3_ngram_jaccard": lambda spark, sf_dir: ngram_jaccard.jaccard_table(table(spark, sf_dir, "documents")),
     "op4_flac": lambda spark, sf_dir: flac.media_table(table(spark, sf_dir, "documents")),
     "op7_quality_rules": lambda spark, sf_dir: quality_rules.quality_rules(table(spark, sf_dir, "documents")),
     "op8_language_id": lambda spark, sf_dir: language_id.language_table(table(spark, sf_dir, "documents")),
