@@ -235,7 +235,8 @@ def join_documents(docs: DataFrame, words: int = WORDS, similarity: float = SIMI
     """doc_id, key, class_id (the least id that the document hangs together with), class_key, n_links, n_copies.
 
     ``n_links`` counts the other sets of shingles that the document's set is linked to, ``n_copies`` the rows with the
-    same set. Written tables cut the lineage between steps.
+    same set. Written tables cut the lineage between steps. Joins with texts and labels are always merged, not
+    broadcast when small, so that what is shuffled grows in proportion to the input.
     """
     spark, depth = docs.sparkSession, prefix_depth(similarity, trees, LEVELS, recall)
     pair = "struct<d:bigint,th:bigint>"
@@ -246,12 +247,12 @@ def join_documents(docs: DataFrame, words: int = WORDS, similarity: float = SIMI
     reps = materialise(signs.where("n > 0").groupBy("s1", "s2").agg(F.min(F.struct("node", "labels")).alias("least"), F.count("*").alias("copies")).select("s1", "s2", "least.node", "copies", "least.labels"), "jaccard-reps")
     spots = reps.select("node", F.posexplode("labels").alias("tree", "prefix"))
     shared = materialise(spots.groupBy("tree", "prefix").agg(F.min("node").alias("hub"), F.count("*").alias("n")).where("n > 1").select(F.col("tree").alias("t"), F.col("prefix").alias("p"), "hub"), "jaccard-prefixes")
-    stars = spots.join(shared, (F.col("tree") == F.col("t")) & (F.col("prefix") == F.col("p"))).where(F.col("node") != F.col("hub")).select(F.col("node").alias("a"), F.col("hub").alias("b"))
+    stars = spots.join(shared.hint("merge"), (F.col("tree") == F.col("t")) & (F.col("prefix") == F.col("p"))).where(F.col("node") != F.col("hub")).select(F.col("node").alias("a"), F.col("hub").alias("b"))
     roots = connected_components(stars)
     members = materialise(roots.select("node", F.col("root").alias("cluster")).unionByName(roots.select(F.col("root").alias("node"), F.col("root").alias("cluster")).distinct()), "jaccard-members")
     # one text for each node, then its shingles
     wanted = members.select(F.col("node").alias("k"), "cluster")
-    sets = rows.join(wanted, F.col("node") == F.col("k")).select("node", "cluster", "text").dropDuplicates(["node"])
+    sets = rows.join(wanted.hint("merge"), F.col("node") == F.col("k")).select("node", "cluster", "text").dropDuplicates(["node"])
     sets = materialise(sets.mapInArrow(lambda b: set_rows(b, words), f"node {pair}, cluster {pair}, shingles binary"), "jaccard-sets")
     sizes = materialise(sets.groupBy("cluster").agg(F.greatest(F.ceil(F.count("*") / BLOCK_NODES), F.ceil(F.sum(F.length("shingles")) / BLOCK_BYTES)).cast("int").alias("blocks")).where("blocks > 1"), "jaccard-blocks")
     cut = sets.join(sizes.withColumnRenamed("cluster", "c"), F.col("cluster") == F.col("c"), "left").drop("c")
@@ -265,7 +266,7 @@ def join_documents(docs: DataFrame, words: int = WORDS, similarity: float = SIMI
     links = found.groupBy("node").agg(F.sum("links").alias("links"))
     known = reps.select("s1", "s2", "node", "copies").join(links.withColumnRenamed("node", "k"), F.col("node") == F.col("k"), "left").drop("k").join(classes.withColumnRenamed("node", "k"), F.col("node") == F.col("k"), "left").drop("k")
     known = materialise(known.select(F.col("s1").alias("r1"), F.col("s2").alias("r2"), F.coalesce("root", "node").alias("class_key"), F.coalesce("links", F.lit(0)).alias("links"), "copies"), "jaccard-classes")
-    keyed = signs.select("node", "s1", "s2", "n").join(known, (F.col("s1") == F.col("r1")) & (F.col("s2") == F.col("r2")) & (F.col("n") > 0), "left")
+    keyed = signs.select("node", "s1", "s2", "n").join(known.hint("merge"), (F.col("s1") == F.col("r1")) & (F.col("s2") == F.col("r2")) & (F.col("n") > 0), "left")
     klass = F.coalesce("class_key", "node")
     null_id = lambda c: F.when(c != NO_ID, c)
     return keyed.select(null_id(F.col("node.d")).alias("doc_id"), F.col("node").alias("key"), null_id(klass["d"]).alias("class_id"), klass.alias("class_key"), F.coalesce("links", F.lit(0)).alias("n_links"), F.coalesce("copies", F.lit(1)).alias("n_copies"))
@@ -281,4 +282,4 @@ def keep_one_of_each(docs: DataFrame) -> DataFrame:
     found = join_documents(docs)
     losers = materialise(found.where(F.col("key") != F.col("class_key")).select("key").distinct(), "jaccard-losers")
     keyed = docs.withColumn("__key", node_key(F.col("doc_id"), F.coalesce(F.col("text"), F.lit(""))))
-    return keyed.join(losers, F.col("__key") == F.col("key"), "left_anti").dropDuplicates(["__key"]).select(*docs.columns)
+    return keyed.join(losers.hint("merge"), F.col("__key") == F.col("key"), "left_anti").dropDuplicates(["__key"]).select(*docs.columns)
