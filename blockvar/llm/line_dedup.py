@@ -155,7 +155,8 @@ def remove_line_runs(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int
     later = repeated_suffixes(line_table(docs, text, doc_id), min_lines).where(F.col("later") & (F.col("w") >= min_words))
     starts = later.groupBy("d", "th").agg(F.collect_set("i").alias("starts"))
     rows = docs.select(F.col(f"`{doc_id}`").alias("id"), *keys_of(F.col(f"`{doc_id}`"), body), body.alias("body"), *[F.col(f"`{c}`").alias(f"c{j}") for j, c in enumerate(others)])
-    found = rows.join(starts, ["d", "th"], "left").drop("d", "th")
+    found = rows.join(starts.hint("merge"), ["d", "th"], "left")  # merged at any size: texts move in proportion to the input
+    found = found.drop("d", "th")
     fields = [f"{f.name} {f.dataType.simpleString()}" for f in found.schema if f.name not in ("body", "starts")]
     done = found.mapInArrow(lambda b: rebuild(b, min_lines, keep), ", ".join([*fields, "n_lines long", "n_removed long", "n_runs long", "kept string"]))
     names = [free_column(docs.select(*[f"`{c}`" for c in others]), c) for c in done.columns[-4:]]
