@@ -30,6 +30,7 @@ from collections.abc import Iterable, Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -322,24 +323,24 @@ def context_rows(docs: pa.Table, live: pa.Table, home: int, splitters: np.ndarra
     meta, context, bucket = meta[order], context[order], bucket[order]
     lens = length - 1 + meta["count"].astype(np.int64)
     edges = np.searchsorted(bucket, np.arange(len(splitters) + 2))
-    rows, given = [], home % (len(splitters) + 1)
+    rows, given, pack = [], home % (len(splitters) + 1), zstandard.ZstdCompressor(level=1)
     for b in range(len(splitters) + 1):
         s = slice(edges[b], edges[b + 1])
         if s.start < s.stop or (b == given and len(spans)):
             keep = np.arange(width) < lens[s, None]
-            rows.append((b, home, meta[s].tobytes(), context[s][keep].tobytes(), spans.tobytes() if b == given else b""))
+            rows.append((b, home, pack.compress(meta[s].tobytes()), pack.compress(context[s][keep].tobytes()), spans.tobytes() if b == given else b""))
     return pa.Table.from_arrays([pa.array(list(c), f.type) for c, f in zip(zip(*rows, strict=True), CONTEXTS, strict=True)], schema=CONTEXTS)
 
 
 def bucket_spans(batches: Iterable[pa.RecordBatch], length: int = LENGTH, gram: int = GRAM) -> Iterator[pa.RecordBatch]:
     """Step 3: sort the suffixes of one bucket and pass on the spans of its repeats by home."""
-    metas, homes, flat, own = [], [], [], []
+    metas, homes, flat, own, unpack = [], [], [], [], zstandard.ZstdDecompressor()
     for batch in batches:
         for home, meta, context, spans in zip(*(batch.column(c).to_pylist() for c in ("home", "meta", "context", "spans")), strict=True):
-            m = np.frombuffer(meta, META)
+            m = np.frombuffer(unpack.decompress(meta), META)
             metas.append(m)
             homes.append(np.full(len(m), home, np.int32))
-            flat.append(context)
+            flat.append(unpack.decompress(context))
             if spans:
                 own.append((home, np.frombuffer(spans, SPAN)))
     if not metas:
@@ -367,8 +368,8 @@ def bucket_spans(batches: Iterable[pa.RecordBatch], length: int = LENGTH, gram:
     rec, run = order[shared[run]], run[shared[run]]
     slices, a = [], 0
     ends = np.flatnonzero(np.r_[run[1:] != run[:-1], True]) + 1 if len(run) else []
-    for e in ends:  # whole runs, a few ten thousand records at a time
-        if e - a >= 20_000:
+    for e in ends:  # whole runs, a few thousand records at a time: each gives some ten strings of 50 bytes
+        if e - a >= 4_000:
             slices.append(rec[a:e])
             a = e
     if a < len(rec):
