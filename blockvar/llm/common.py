@@ -49,6 +49,18 @@ def utf8(text: object) -> bytes:
     return b"" if text is None or isinstance(text, float) else bytes(text)
 
 
+#: Stands for a null id while rows pass through Python, where nulls would turn ids into floats.
+NO_ID = -(2**63)
+
+
+def id_in(name: str) -> Column:
+    return F.coalesce(F.col(f"`{name}`").cast("long"), F.lit(NO_ID))
+
+
+def id_out(df: DataFrame, name: str) -> DataFrame:
+    return df.withColumn(name, F.when(F.col(name) != NO_ID, F.col(name)))
+
+
 def free_column(df: DataFrame, base: str) -> str:
     """A column name that ``df`` does not have (case-insensitively)."""
     taken, name = {c.lower() for c in df.columns}, base

@@ -6,7 +6,7 @@ Rice residuals with escapes, wasted bits, and left/right/mid-side stereo, and ve
 frames with one Rice partition are decoded many at a time, one numpy lane each; all others go bit by bit.
 
 Defined cases: a null or empty text is a payload of 64 zero bytes; repeated texts give equal media; an empty table
-gives an empty result; columns other than those named are ignored.
+gives an empty result; a null id stays null; columns other than those named are ignored.
 """
 
 from __future__ import annotations
@@ -21,7 +21,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import by_bytes
+from blockvar.llm.common import by_bytes, id_in, id_out
 
 BLOCK, RATE, UNIT = 4096, 8000, 64
 #: Fixed values of the format: polynomials of the two checksums and the fixed predictors by order.
@@ -494,12 +494,13 @@ DIGESTS = "n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 l
 
 def encode_media(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """doc_id, n_bytes, media (a FLAC stream)."""
-    return docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text")).mapInPandas(encode_rows, "doc_id long, n_bytes long, media binary")
+    rows = docs.select(id_in(doc_id).alias("doc_id"), F.col(f"`{text}`").alias("text"))
+    return id_out(rows.mapInPandas(encode_rows, "doc_id long, n_bytes long, media binary"), "doc_id")
 
 
 def decode_media(media: DataFrame) -> DataFrame:
     """doc_id and what was read back from stored streams."""
-    return media.select("doc_id", "n_bytes", "media").mapInPandas(decode_rows, f"doc_id long, {DIGESTS}")
+    return id_out(media.select(id_in("doc_id").alias("doc_id"), "n_bytes", "media").mapInPandas(decode_rows, f"doc_id long, {DIGESTS}"), "doc_id")
 
 
 def media_table(docs: DataFrame) -> DataFrame:
@@ -508,4 +509,4 @@ def media_table(docs: DataFrame) -> DataFrame:
     def both(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         return decode_rows(encode_rows(frames))
 
-    return docs.select("doc_id", "text").mapInPandas(both, f"doc_id long, {DIGESTS}")
+    return id_out(docs.select(id_in("doc_id").alias("doc_id"), "text").mapInPandas(both, f"doc_id long, {DIGESTS}"), "doc_id")

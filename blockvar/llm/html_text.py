@@ -21,7 +21,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import utf8
+from blockvar.llm.common import id_in, id_out, utf8
 
 # Fixed values of HTML: element kinds.
 VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
@@ -303,7 +303,7 @@ def extract_text(pages: DataFrame, page_id: str = "page_id", source: str = "html
         for frame in frames:
             yield pd.DataFrame({"page_id": frame["i"], "text": [visible_text(utf8(t).decode("utf-8", "replace")) for t in frame["t"]]})
 
-    return pages.select(F.col(page_id).alias("i"), F.col(source).alias("t")).mapInPandas(run, "page_id long, text string")
+    return id_out(pages.select(id_in(page_id).alias("i"), F.col(f"`{source}`").alias("t")).mapInPandas(run, "page_id long, text string"), "page_id")
 
 
 def text_table(pages: DataFrame) -> DataFrame:

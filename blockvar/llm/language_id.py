@@ -5,7 +5,7 @@ window passes an 8-dimensional byte embedding, filters of several widths, rectif
 softmax; the text's probabilities are the mean over its windows, weighted by their bytes.
 
 Defined cases: a null text and one without letters are ``und`` with score 0; training ignores rows with a null
-language or text; if no labelled row exists every text is ``und``; repeated rows are predicted alike; columns other
+language, text or id; a null id counts as held out; if no labelled row exists every text is ``und``; repeated rows are predicted alike; columns other
 than those named are ignored.
 """
 
@@ -16,6 +16,8 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -174,9 +176,10 @@ def identify_languages(docs: DataFrame, net: ByteNetwork | None = None, text: st
     net = net or train_network(docs, text=text, lang=lang, doc_id=doc_id)
     pred, score = free_column(docs, "lang_pred"), free_column(docs, "lang_score")
 
-    def run(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for frame in frames:
-            raw, a, size, langs, scores = [utf8(t) for t in frame[text]], 0, 0, [], []
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            raw = [x or b"" for x in pc.cast(batch.column(at), pa.binary()).to_pylist()]
+            a, size, langs, scores = 0, 0, [], []
             for i, x in enumerate(raw):
                 size += len(x)
                 if size > 1 << 19 or i + 1 == len(raw):
@@ -184,9 +187,10 @@ def identify_languages(docs: DataFrame, net: ByteNetwork | None = None, text: st
                     langs += one
                     scores += two
                     a, size = i + 1, 0
-            yield frame.assign(**{pred: langs, score: scores})
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(langs, pa.string()), pa.array(scores, pa.float64())], names=[*batch.schema.names, pred, score])
 
-    return docs.mapInPandas(run, f"{', '.join(f'`{f.name}` {f.dataType.simpleString()}' for f in docs.schema)}, `{pred}` string, `{score}` double")
+    at = docs.columns.index(text)
+    return docs.mapInArrow(run, f"{', '.join(f'`{f.name}` {f.dataType.simpleString()}' for f in docs.schema)}, `{pred}` string, `{score}` double")
 
 
 def held_out(doc_id: int) -> bool:
@@ -197,7 +201,7 @@ def language_table(docs: DataFrame) -> DataFrame:
     """doc_id, held_out, lang_pred, score."""
     net = train_network(docs)
     found = identify_languages(docs.select("doc_id", "text"), net)
-    return found.select("doc_id", (~training_fold(F.col("doc_id"))).alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
+    return found.select("doc_id", F.coalesce(~training_fold(F.col("doc_id")), F.lit(True)).alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
 
 
 #: The pipeline drops texts without letters and those whose best language is this unlikely.
@@ -208,4 +212,4 @@ def keep_identified(docs: DataFrame, least: float = LEAST_SCORE) -> DataFrame:
     """The documents whose language is known; all columns as they were."""
     found = identify_languages(docs)
     pred, score = found.columns[-2:]
-    return found.where((F.col(pred) != UNKNOWN) & (F.col(score) >= least)).select(*docs.columns)
+    return found.where((F.col(pred) != UNKNOWN) & (F.col(score) >= least)).select(*[f"`{c}`" for c in docs.columns])

@@ -24,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import SPACES, join_bytes, materialise, mix64, partitions
+from blockvar.llm.common import SPACES, free_column, join_bytes, materialise, mix64, partitions
 from blockvar.llm.components import connected_components
 
 WORDS, SIMILARITY, TREES, LEVELS, RECALL = 5, 0.8, 20, 5, 0.9999
@@ -280,6 +280,7 @@ def jaccard_table(docs: DataFrame) -> DataFrame:
 def keep_one_of_each(docs: DataFrame) -> DataFrame:
     """The documents without those whose class has a smaller one; rows equal in id and text stay once."""
     found = join_documents(docs)
-    losers = materialise(found.where(F.col("key") != F.col("class_key")).select("key").distinct(), "jaccard-losers")
-    keyed = docs.withColumn("__key", node_key(F.col("doc_id"), F.coalesce(F.col("text"), F.lit(""))))
-    return keyed.join(losers.hint("merge"), F.col("__key") == F.col("key"), "left_anti").dropDuplicates(["__key"]).select(*docs.columns)
+    key, lost = free_column(docs, "row_key"), free_column(docs, "lost_key")
+    losers = materialise(found.where(F.col("key") != F.col("class_key")).select(F.col("key").alias(lost)).distinct(), "jaccard-losers")
+    keyed = docs.withColumn(key, node_key(F.col("doc_id"), F.coalesce(F.col("text"), F.lit(""))))
+    return keyed.join(losers.hint("merge"), F.col(key) == F.col(lost), "left_anti").dropDuplicates([key]).select(*[f"`{c}`" for c in docs.columns])

@@ -19,7 +19,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import materialise, utf8
+from blockvar.llm.common import id_in, id_out, materialise, utf8
 
 LENGTH = 1024
 END = 0
@@ -113,7 +113,7 @@ def default_vocabulary() -> str:
 
 
 def document_pieces(docs: DataFrame, vocabulary: str | None = None, length: int = LENGTH, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """doc_id, start, length, ids_crc32, doc_tokens of every piece, before packing; pieces break at multiples of ``length``."""
+    """doc_id (``common.NO_ID`` for a null), start, length, ids_crc32, doc_tokens of every piece, before packing; pieces break at multiples of ``length``."""
 
     def run(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         encoder = Encoder(vocabulary or default_vocabulary())
@@ -124,7 +124,7 @@ def document_pieces(docs: DataFrame, vocabulary: str | None = None, length: int
                 rows += [(i, a, min(length, len(ids) - a), zlib.crc32(ids[a : a + length].tobytes()), len(ids)) for a in range(0, len(ids), length)]
             yield pd.DataFrame(rows, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
 
-    return docs.select(F.col(doc_id).alias("i"), F.col(text).alias("t")).mapInPandas(run, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long")
+    return docs.select(id_in(doc_id).alias("i"), F.col(f"`{text}`").alias("t")).mapInPandas(run, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long")
 
 
 def pack_documents(docs: DataFrame, vocabulary: str | None = None, length: int = LENGTH, group_docs: int = GROUP_DOCS, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
@@ -139,7 +139,7 @@ def pack_documents(docs: DataFrame, vocabulary: str | None = None, length: int =
         where, offset, _ = first_fit_decreasing(frame["length"].to_numpy(), length)
         return frame.drop(columns="g").assign(sequence_id=(int(key[0]) << 32) + where, offset=offset)
 
-    return dealt.groupBy("g").applyInPandas(pack, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long")
+    return id_out(dealt.groupBy("g").applyInPandas(pack, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"), "doc_id")
 
 
 def padded_length(used: int, length: int = LENGTH) -> int:

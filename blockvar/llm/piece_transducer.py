@@ -27,7 +27,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import utf8
+from blockvar.llm.common import id_in, id_out, utf8
 
 MARK = "▁"
 KEPT = 250_000
@@ -182,7 +182,7 @@ def encode_pieces(docs: DataFrame, model: str | None = None, text: str = "text",
         for frame in frames:
             yield pd.DataFrame({"doc_id": frame["i"], "ids": [machine.encode(utf8(t).decode("utf-8", "replace")) for t in frame["t"]]})
 
-    return docs.select(F.col(doc_id).alias("i"), F.col(text).alias("t")).mapInPandas(run, "doc_id long, ids array<int>")
+    return id_out(docs.select(id_in(doc_id).alias("i"), F.col(f"`{text}`").alias("t")).mapInPandas(run, "doc_id long, ids array<int>"), "doc_id")
 
 
 def decode_pieces(encoded: DataFrame, model: str | None = None) -> DataFrame:
@@ -194,7 +194,7 @@ def decode_pieces(encoded: DataFrame, model: str | None = None) -> DataFrame:
         for frame in frames:
             yield pd.DataFrame({"doc_id": frame["doc_id"], "text": [machine.decode(ids) for ids in frame["ids"]]})
 
-    return encoded.select("doc_id", "ids").mapInPandas(run, "doc_id long, text string")
+    return id_out(encoded.select(id_in("doc_id").alias("doc_id"), "ids").mapInPandas(run, "doc_id long, text string"), "doc_id")
 
 
 def piece_table(docs: DataFrame, model: str | None = None) -> DataFrame:
@@ -214,4 +214,4 @@ def piece_table(docs: DataFrame, model: str | None = None) -> DataFrame:
                 rows.append((i, len(ids), int(as_bytes[packed].sum()), zlib.crc32(packed.tobytes()), hashlib.sha256(decoded.encode()).hexdigest(), decoded == text))
             yield pd.DataFrame(rows, columns=["doc_id", "n_ids", "n_byte_ids", "ids_crc32", "decoded_sha256", "round_trip"])
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, n_ids long, n_byte_ids long, ids_crc32 long, decoded_sha256 string, round_trip boolean")
+    return id_out(docs.select(id_in("doc_id").alias("doc_id"), "text").mapInPandas(run, "doc_id long, n_ids long, n_byte_ids long, ids_crc32 long, decoded_sha256 string, round_trip boolean"), "doc_id")

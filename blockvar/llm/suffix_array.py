@@ -33,6 +33,7 @@ import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from blockvar.llm.common import free_column, join_bytes, mix64, partitions
 
@@ -388,6 +389,8 @@ def bucket_spans(batches: Iterable[pa.RecordBatch], length: int = LENGTH, gram:
         note(one[late], start, start + length)
     for h, spans in own:
         found.append((np.full(len(spans), h, np.int32), spans))
+    if not found:
+        return
     homes, spans = np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
     order = np.argsort(homes, kind="stable")
     homes, spans = homes[order], spans[order]
@@ -470,8 +473,9 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, text: str = "text", do
         lambda key, left, right: context_rows(left, right, key[0].as_py(), splitters, length, gram) if len(left) else CONTEXTS.empty_table(), ddl(CONTEXTS)
     )
     spans = contexts.repartitionById(len(splitters) + 1, "bucket").mapInArrow(lambda b: bucket_spans(b, length, gram), ddl(SPANS))
-    tail = "n_bytes long, n_removed long, n_spans long, " + " ".join(KEPT[keep])
-    schema = ", ".join(["doc_id long", *(f"{f.name} {f.dataType.simpleString()}" for f in rows.schema.fields[2:-1]), tail])
+    counts = [T.StructField(c, T.LongType()) for c in ("n_bytes", "n_removed", "n_spans")]
+    name, kind = KEPT[keep]
+    schema = T.StructType([T.StructField("doc_id", T.LongType()), *rows.schema.fields[2:-1], *counts, T.StructField(name, T.BinaryType() if kind == "binary" else T.StringType())])
     done = by_home.cogroup(spans.groupBy("home")).applyInArrow(lambda left, right: cut_rows(left, right, keep), schema)
     names = [free_column(docs.select(*[f"`{c}`" for c in others]) if others else docs.select(), c) for c in ("n_bytes", "n_removed", "n_spans", done.columns[-1])]
     return done.select("doc_id", *[F.col(f"c{i}").alias(c) for i, c in enumerate(others)], *[F.col(c).alias(n) for c, n in zip(done.columns[-4:], names, strict=True)])

@@ -5,7 +5,8 @@ Zstandard frame of its own, so a reader can seek to any record. The dictionary i
 archive that it heads. Records with equal payloads of a least size are written once as ``response`` (the largest id);
 the others are ``revisit`` records that name it.
 
-Defined cases: a null payload is empty; a null url is an empty target; rows with equal ids are written each; an empty
+Defined cases: a null payload is empty; a null url is an empty target; a null id is the least and stays null; of rows with equal ids and payloads
+the response is written once for each; an empty
 table gives no archive and an empty result; columns other than those named are ignored.
 """
 
@@ -22,7 +23,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import materialise, utf8
+from blockvar.llm.common import id_in, id_out, materialise, utf8
 
 SKIPPABLE_MAGIC = 0x184D2A5D
 #: Bytes of payload in an archive, of the dictionary, and of the samples that it is trained on.
@@ -129,7 +130,7 @@ def mark_revisits(pages: DataFrame, least: int = 0, page_id: str = "page_id", ur
 
     Only digests are grouped, with partial maxima in each task; the merge join back splits skewed digests.
     """
-    rows = pages.select(F.col(page_id).alias("page_id"), F.coalesce(F.col(url), F.lit("")).alias("url"), F.encode(F.coalesce(F.col(payload), F.lit("")), "UTF-8").alias("payload"))
+    rows = pages.select(id_in(page_id).alias("page_id"), F.coalesce(F.col(url), F.lit("")).alias("url"), F.encode(F.coalesce(F.col(payload), F.lit("")), "UTF-8").alias("payload"))
     rows = rows.withColumn("sha", F.unhex(F.sha1("payload")))
     keepers = materialise(rows.where(F.length("payload") >= least).groupBy("sha").agg(F.max("page_id").alias("keeper"), F.count("*").alias("n")).where("n > 1").drop("n"), "warc-keepers")
     return rows.join(keepers.withColumnRenamed("sha", "k"), F.col("sha") == F.col("k"), "left").select("page_id", "url", "payload", F.coalesce("keeper", "page_id").alias("keeper"))
@@ -172,7 +173,8 @@ def read_archives(archives: DataFrame) -> DataFrame:
                     rows.append((int(r["x-page-id"]), int(r["x-payload-length"]) if payload is None else len(payload), r["warc-payload-digest"].removeprefix("sha1:"), r["warc-type"], None if refers is None else int(refers)))
                 yield pd.DataFrame(rows, columns=["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"]).astype({"refers_to": "Int64"})
 
-    return archives.select("archive").mapInPandas(unpack, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    found = archives.select("archive").mapInPandas(unpack, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    return id_out(found, "page_id")
 
 
 def warc_table(pages: DataFrame) -> DataFrame:
