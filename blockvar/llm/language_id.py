@@ -29,6 +29,7 @@ EMBED = 8
 FILTERS = {2: 16, 3: 24, 4: 24, 5: 16}
 #: Bound of the labelled sample: documents of each language, and windows of each document, spread over its length.
 DOCS_PER_LANG, WINDOWS_PER_DOC = 400, 4
+SAMPLE_PARTS = 40
 UNKNOWN = "und"
 LETTER = regex.compile(r"\p{L}")
 
@@ -123,10 +124,12 @@ def training_fold(doc_id) -> F.Column:  # noqa: ANN001
 def labelled_sample(docs: DataFrame, per_lang: int = DOCS_PER_LANG, per_doc: int = WINDOWS_PER_DOC, text: str = "text", lang: str = "lang", doc_id: str = "doc_id") -> tuple[np.ndarray, list[str]]:
     """Windows and their languages from at most ``per_lang`` documents of each language, chosen by a hash of the id.
 
-    Ids are ranked first, with a partial limit in each task, so texts move for the sample alone.
+    Ids are ranked first, by language and a bucket of the hash, so that no task ranks a whole language and texts move
+    for the sample alone.
     """
     rows = docs.select(F.col(doc_id).alias("i"), F.col(lang).alias("l"), F.col(text).alias("t")).where("l IS NOT NULL AND t IS NOT NULL").where(training_fold(F.col("i")))
-    ranked = rows.select("i", "l").withColumn("k", F.row_number().over(Window.partitionBy("l").orderBy(F.xxhash64("i"), "i"))).where(F.col("k") <= per_lang)
+    order = rows.select("i", "l").withColumn("h", F.xxhash64("i")).withColumn("part", F.pmod("h", F.lit(SAMPLE_PARTS)))
+    ranked = order.withColumn("k", F.row_number().over(Window.partitionBy("l", "part").orderBy("h", "i"))).where(F.col("k") <= max(1, per_lang // SAMPLE_PARTS))
     chosen = [r["i"] for r in ranked.select("i").distinct().collect()]  # at most per_lang ids of each language
 
     def cut(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
