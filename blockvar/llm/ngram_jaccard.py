@@ -29,7 +29,7 @@ from blockvar.llm.components import connected_components
 
 WORDS, SIMILARITY, TREES, LEVELS, RECALL = 5, 0.8, 20, 5, 0.9999
 LEVEL_BITS = 12
-BLOCK_NODES, BLOCK_BYTES = 1024, 24 << 20
+BLOCK_NODES, BLOCK_BYTES = 256, 8 << 20
 NO_ID = -(2**63)
 STEP_BYTES = 1 << 20
 SPACE = np.zeros(256, bool)
