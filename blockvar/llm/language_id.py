@@ -207,8 +207,8 @@ def language_table(docs: DataFrame) -> DataFrame:
     return found.select("doc_id", F.coalesce(~training_fold(F.col("doc_id")), F.lit(True)).alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
 
 
-#: The pipeline drops texts without letters and those whose best language is this unlikely.
-LEAST_SCORE = 0.3
+#: The pipeline drops texts without letters, and those whose best language is less likely than this (with many languages).
+LEAST_SCORE = 0.2
 
 
 def keep_identified(docs: DataFrame, least: float = LEAST_SCORE) -> DataFrame:
