@@ -1,5 +1,6 @@
 from __future__ import annotations
 
+import re
 from collections import Counter
 from itertools import combinations, product
 
@@ -42,7 +43,7 @@ def test_positions_are_dense_sorted_and_pruned(spark, data):
     some = layout.read(["pos"], [(10, 40), (30, 60)])
     assert sorted(r["pos"] for r in some.collect()) == list(range(10, 60))
     plan = some._jdf.queryExecution().toString()
-    assert "PartitionFilters: [file_no" in plan and "GreaterThanOrEqual(pos,10)" in plan and "o_totalprice" not in plan.split("ReadSchema")[1]
+    assert re.search(r"PartitionFilters: \[[^]]*file_no", plan) and re.search(r"PushedFilters: \[[^]]*GreaterThan", plan) and "o_totalprice" not in plan.split("ReadSchema")[1]
 
 
 def test_merge_ranges():

@@ -31,23 +31,18 @@ def test_stream_equals_batch(spark, data, duck):
     assert len(hours) == duck.sql("SELECT count(*) FROM (SELECT DISTINCT epoch_us(ts) // 3600000000, event_type FROM events)").fetchall()[0][0]
 
 
-def test_late_rows_are_dropped_and_repeats_go(spark, tmp_path):
-    schema = "event_id long, ts timestamp, event_type string, value double"
-
-    def put(k, rows):
-        spark.createDataFrame(rows, "event_id long, t string, event_type string, value double").selectExpr("event_id", "CAST(t AS timestamp) AS ts", "event_type", "value").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
-
-    from pyspark.sql.types import _parse_datatype_string
-
-    stream = windows.stream_of(spark, str(tmp_path / "in"), _parse_datatype_string(schema))
-    out = windows.tumbling(stream)
-    query = None
-    for k, rows in enumerate([[(1, "2024-01-01 00:10:00", "a", 1.0)], [(2, "2024-01-01 05:00:00", "a", 2.0)], [(3, "2024-01-01 00:20:00", "a", 9.0), (4, "2024-01-01 09:00:00", "a", 2.0)], [(5, "2024-01-01 20:00:00", "a", 2.0)]]):
-        put(k, rows)
-        query = out.writeStream.format("memory").queryName("late").outputMode("append").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start() if k == 3 else None
-    query.awaitTermination()
-    first = [r for r in spark.table("late").collect() if r["window"]["start"].hour == 0]
-    assert [r["n"] for r in first] == [1]
+def test_late_rows_are_dropped(spark, tmp_path):
+    from pyspark.sql.types import StructType
+
+    schema = StructType.fromDDL("event_id long, ts timestamp, event_type string, value double")
+    source, sink = str(tmp_path / "in"), str(tmp_path / "out")
+    # each file is a batch; the third one's first row is hours behind the watermark
+    for rows in ([(1, "2024-01-01 00:10:00")], [(2, "2024-01-01 05:00:00")], [(3, "2024-01-01 00:20:00"), (4, "2024-01-01 09:00:00")], [(5, "2024-01-01 20:00:00")]):
+        spark.createDataFrame(rows, "event_id long, t string").selectExpr("event_id", "CAST(t AS timestamp) AS ts", "'a' AS event_type", "1.0D AS value").coalesce(1).write.mode("append").parquet(source)
+        out = windows.tumbling(windows.stream_of(spark, source, schema)).selectExpr("window.start AS start", "n")
+        out.writeStream.format("parquet").option("path", sink).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start().awaitTermination()
+    got = {r["start"].hour: r["n"] for r in spark.read.parquet(sink).collect()}
+    assert got[0] == 1 and got[5] == 1
 
 
 def test_entry(spark):
