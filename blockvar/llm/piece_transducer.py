@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from blockvar.llm.common import id_in, id_out, utf8
 
 MARK = "▁"
-KEPT = 250_000
+KEPT = 500_000
 BYTE = re.compile(r"<0x([0-9A-F]{2})>$")
 
 
