@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from blockvar.functions import bounds as B
 from blockvar.functions.hashing import FourWiseHash
 from blockvar.functions.scale import as_number, selectivity
-from blockvar.metrics import page_switches, study
+from blockvar.metrics import page_switches, precision, study
 from blockvar.operators import baselines as BL
 from blockvar.operators.estimators import block_moments, median_of_blocks
 from blockvar.operators.sampling import Draw, fill_blocks, keep_flag, read_blocks, redraw_runs, round_draws, sample_blocks, sample_rows
@@ -412,6 +412,40 @@ def topk_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(found, "k int, precision double")
 
 
+_EPS = (0.1, 0.05, 0.025)
+
+
+def _precise(k: int) -> str:
+    return f"(SELECT attr FROM ({union_sql([f'SELECT {chr(39)}{a}{chr(39)} AS attr, var_pop({a}) AS v FROM base WHERE keep' for a in _WIDE])}) ORDER BY v DESC, attr LIMIT {k})"
+
+
+def _topk_study(k: int, eps: float, rounds: int, **options: object) -> str:
+    """One row of a top-k run: share of right attributes, rows visited, status."""
+    text = O.topk_result("wide", _WIDE, k, eps=eps, rounds=rounds, bound="refined", **options)
+    head, _, tail = text.rpartition("SELECT CAST(rank AS INT)")
+    return f"{head}, out AS (SELECT CAST(rank AS INT){tail}) SELECT CAST(count(*) AS DOUBLE) / {k} AS precision, max(rows_visited) AS rows_visited, max(status) AS status FROM out LEFT JOIN {_precise(k=k)} t ON t.attr = out.attr WHERE t.attr IS NOT NULL"
+
+
+def _topk_row(spark: SparkSession, sf_dir: str, k: int, eps: float, where: str | None = None) -> tuple:
+    truth = [r["attr"] for r in BL.exact_topk(scaled_view(spark, sf_dir, "wide"), _WIDE, k, where).orderBy("rank").collect()]
+    found = E.approx_topk(view_layout(spark, sf_dir, "wide"), _WIDE, k, eps=eps, where=where, **SMALL).collect()
+    return precision([r["attr"] for r in found], truth), found[0]["rows_visited"], found[0]["status"]
+
+
+@query("topk_by_eps", union_sql([f"SELECT {e} AS eps, * FROM ({_topk_study(4, e, 4)})" for e in _EPS]))
+def topk_by_eps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Precision and rows visited against eps: how to choose it."""
+    return spark.createDataFrame([(e, *_topk_row(spark, sf_dir, 4, e)) for e in _EPS], "eps double, precision double, rows_visited long, status string")
+
+
+_TOPK_CHUNKS = {"0.25": 16, "0.50": 8, "1.00": 1}
+
+
+@query("topk_precision_theta", union_sql([f"SELECT '{t}' AS theta_label, * FROM ({_topk_study(3, 0.05, 2, where=WHERE[t], chunks=c)})" for t, c in _TOPK_CHUNKS.items()]))
+def topk_precision_theta(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.createDataFrame([(t, *_topk_row(spark, sf_dir, 3, 0.05, WHERE[t])) for t in _TOPK_CHUNKS], "theta_label string, precision double, rows_visited long, status string")
+
+
 _PAGES = f"""{O.sampled('lineitem', [PRICE], most_rounds=1)},
 u AS ({O.uniform('lineitem', [PRICE], None, 1536, 'sd', '0.05', most_rounds=1)} SELECT j, pos FROM got WHERE nth <= m),
 x AS (SELECT 'block' AS method, block AS g, j, pos // 512 AS page FROM members UNION ALL SELECT 'uniform', 0, j, pos // 512 FROM u UNION ALL SELECT 'exact', 0, pos, pos // 512 FROM laid),
