@@ -46,8 +46,9 @@ SEEDS = pa.schema([("bucket", pa.int32()), ("solo", pa.binary()), ("solo_home",
 LIVE = pa.schema([("home", pa.int32()), ("live", pa.binary())])
 CONTEXTS = pa.schema([("bucket", pa.int32()), ("home", pa.int32()), ("meta", pa.binary()), ("context", pa.binary()), ("spans", pa.binary())])
 SPANS = pa.schema([("home", pa.int32()), ("spans", pa.binary())])
-#: A context's row, document, anchor in its document, bytes before the anchor, and strings; a span of a row.
-META = np.dtype([("row", "<u4"), ("doc", "<i8"), ("first", "<u4"), ("before", "u1"), ("count", "u1")])
+#: A context's row, document, first string in its document, bytes before the anchor, strings, and how far it goes on
+#: repeating itself without a gap; a span of a row.
+META = np.dtype([("row", "<u4"), ("doc", "<i8"), ("first", "<u4"), ("before", "u1"), ("count", "u1"), ("extra", "<u4")])
 SPAN = np.dtype([("row", "<u4"), ("start", "<u4"), ("end", "<u4")])
 
 
@@ -292,6 +293,21 @@ def context_words(context: np.ndarray, meta: np.ndarray) -> np.ndarray:
     return whole_words(np.concatenate([context, meta["before"][:, None], meta["count"][:, None]], 1))
 
 
+def fold_repeats(meta: np.ndarray, context: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Neighbouring equal contexts of a row as one, as in runs of one character: where one of them is a repeat, all are,
+    and what they cover has no gap."""
+    if len(meta) < 2:
+        return meta, context
+    words = context_words(context, meta)
+    step = meta["first"][1:].astype(np.int64) - meta["first"][:-1]
+    same = (words[1:] == words[:-1]).all(1) & (meta["row"][1:] == meta["row"][:-1]) & (step <= length)
+    first = np.flatnonzero(np.r_[True, ~same])
+    last = np.r_[first[1:], len(meta)] - 1
+    out = meta[first]
+    out["extra"] = meta["first"][last] - meta["first"][first]
+    return out, context[first]
+
+
 def context_rows(docs: pa.Table, live: pa.Table, home: int, splitters: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> pa.Table:
     """Step 2: contexts of a home's live anchors by bucket, and the spans that the home can decide alone."""
     alive = np.unique(np.concatenate([unpack48(x) for x in live.column("live").to_pylist()] or [np.zeros(0, np.uint64)]))
@@ -317,7 +333,7 @@ def context_rows(docs: pa.Table, live: pa.Table, home: int, splitters: np.ndarra
     spans = np.zeros(int(late.sum()), SPAN)
     spans["row"], spans["start"], spans["end"] = meta["row"][late], meta["first"][late], meta["first"][late] + length - 1 + meta["count"][late]
     spans = merge_spans(spans)
-    meta, context = meta[~late], context[~late]
+    meta, context = fold_repeats(meta[~late], context[~late], length)
     lead = leading(context.ravel(), np.arange(len(meta)) * width + meta["before"], gram)
     bucket = np.searchsorted(splitters, lead, side="right")
     order = np.argsort(bucket, kind="stable")
@@ -356,7 +372,7 @@ def bucket_spans(batches: Iterable[pa.RecordBatch], length: int = LENGTH, gram:
 
     def note(rec: np.ndarray, start: np.ndarray, end: np.ndarray) -> None:
         s = np.zeros(len(rec), SPAN)
-        s["row"], s["start"], s["end"] = meta["row"][rec], start, end
+        s["row"], s["start"], s["end"] = meta["row"][rec], start, end + meta["extra"][rec]
         found.append((home[rec], s))
 
     # anchors that two documents of this bucket share; the others cannot repeat
