@@ -90,14 +90,13 @@ def host_verdicts(failures: DataFrame, limit: float = HOST_LIMIT) -> DataFrame:
     host alike); where the hosts do not differ, or only one exists, the prior holds one document at the mean rate.
     """
     hosts = failures.where(F.col("host").isNotNull()).groupBy("host").agg(F.count("*").alias("docs"), *[F.sum(F.col(r).cast("long")).alias(f"{r}_fails") for r in RULES])
-    rates = hosts.agg(*[f(F.col(f"{r}_fails") / F.col("docs")).alias(f"{r}_{n}") for r in RULES for n, f in (("mean", F.avg), ("var", F.var_pop))])
-    joined = hosts.crossJoin(F.broadcast(rates))  # one row
+    rates = hosts.agg(*[f(F.col(f"{r}_fails") / F.col("docs")).alias(f"{r}_{n}") for r in RULES for n, f in (("mean", F.avg), ("var", F.var_pop))]).first()  # two numbers a rule
     for r in RULES:
-        mean, var = F.col(f"{r}_mean"), F.col(f"{r}_var")
-        weight = F.when((var > 0) & (mean * (1 - mean) > var), mean * (1 - mean) / var - 1).otherwise(F.lit(1.0))
-        joined = joined.withColumn(f"{r}_rate", (F.col(f"{r}_fails") + mean * weight) / (F.col("docs") + weight))
+        mean, var = rates[f"{r}_mean"] or 0.0, rates[f"{r}_var"] or 0.0
+        weight = mean * (1 - mean) / var - 1 if var > 0 and mean * (1 - mean) > var else 1.0
+        hosts = hosts.withColumn(f"{r}_rate", (F.col(f"{r}_fails") + mean * weight) / (F.col("docs") + weight))
     failed = F.greatest(*[F.col(f"{r}_rate") for r in RULES]) > limit
-    return joined.select("host", "docs", *[f"{r}_fails" for r in RULES], *[f"{r}_rate" for r in RULES], failed.alias("host_failed"))
+    return hosts.select("host", "docs", *[f"{r}_fails" for r in RULES], *[f"{r}_rate" for r in RULES], failed.alias("host_failed"))
 
 
 def quality_rules(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", host: str = "source", limit: float = HOST_LIMIT) -> DataFrame:
