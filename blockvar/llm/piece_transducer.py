@@ -31,6 +31,8 @@ from blockvar.llm.common import id_in, id_out, utf8
 
 MARK = "▁"
 KEPT = 500_000
+#: Arcs between pieces that a worker remembers at most.
+ARCS_KEPT = 1_000_000
 BYTE = re.compile(r"<0x([0-9A-F]{2})>$")
 
 
@@ -77,6 +79,8 @@ class PieceTransducer:
         key = (a + 1) * len(self.pieces) + b
         known = self.arcs.get(key)
         if known is None:
+            if len(self.arcs) >= ARCS_KEPT:
+                self.arcs.clear()
             pair = [self.pieces[b]] if a < 0 else [self.pieces[a], self.pieces[b]]
             known = self.arcs[key] = self.merged("".join(pair)) == pair
         return known
