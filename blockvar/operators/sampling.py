@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from blockvar.functions.hashing import PRIME, WIDE_PRIME, FourWiseHash
 from blockvar.sources.layout import Layout
+from blockvar.sources.shared import inline_rows
 
 #: Seeds of the hashes that choose block starts, members of a run, and single rows.
 START_SEED, MEMBER_SEED, ROW_SEED = 101, 202, 303
@@ -66,10 +67,9 @@ def read_blocks(layout: Layout, draws: list[Draw], chunks: int, columns: list[st
             segments.append((d, 0, size - first, first))
     width = max(64, max((d.rows for d in draws), default=64) * chunks)
     local = [(k, d.run, d.round, d.block, d.rows, low, high, base) for d, low, high, base in segments for k in range(low // width, (high - 1) // width + 1)]
-    spots = layout.spark.createDataFrame(local, "bucket long, run int, round int, block int, b long, low long, high long, base long")
+    spots = inline_rows(layout.spark, local, "bucket long, run int, round int, block int, b long, low long, high long, base long")
     rows = layout.read(["slot", "pos", *columns], [(low, high) for _, low, high, _ in segments])
-    rows = rows.withColumn("at", F.expr(f"pos DIV {width}"))
-    inside = (F.col("at") == F.col("bucket")) & (F.col("pos") >= F.col("low")) & (F.col("pos") < F.col("high"))
+    inside = F.expr(f"pos DIV {width} = bucket AND pos >= low AND pos < high")
     return rows.join(F.broadcast(spots), inside).select(*SAMPLE, "b", (F.col("pos") - F.col("low") + F.col("base")).alias("i"), "slot", *columns)
 
 
@@ -81,6 +81,19 @@ def member_key(run: object, round_: object, block: object, i: object) -> object:
     return sample_key(run, round_, block) * 1048576 + i
 
 
+class _Text:
+    """SQL text under + and *, so that the key's formula serves integers, columns and text."""
+
+    def __init__(self, text: str):
+        self.text = text
+
+    def __add__(self, other: object) -> _Text:
+        return _Text(f"({self.text} + {getattr(other, 'text', other)})")
+
+    def __mul__(self, other: object) -> _Text:
+        return _Text(f"({self.text} * {getattr(other, 'text', other)})")
+
+
 def redraw_runs(rows: DataFrame, columns: list[str], redraw: bool = True) -> DataFrame:
     """Within a chunk of b rows, every row of a slot's run gives way to a draw with replacement from that run.
 
@@ -93,8 +106,8 @@ def redraw_runs(rows: DataFrame, columns: list[str], redraw: bool = True) -> Dat
     run = Window.partitionBy(*SAMPLE, "chunk", "slot").orderBy("i").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     members = F.collect_list(F.struct(*columns)).over(run)
     dealt = rows.repartition(*SAMPLE).withColumn("members", members)
-    choice = member_hash().expr(member_key(F.col("run").cast("long"), F.col("round"), F.col("block"), F.col("i"))) % F.size("members")
-    drawn = dealt.select(*SAMPLE, "b", "i", "chunk", F.get("members", choice.cast("int")).alias("drawn"))
+    choice = member_hash().sql(member_key(_Text("CAST(run AS BIGINT)"), _Text("round"), _Text("block"), _Text("i")).text)
+    drawn = dealt.select(*SAMPLE, "b", "i", "chunk", F.expr(f"get(members, CAST({choice} % size(members) AS INT))").alias("drawn"))
     return drawn.select(*SAMPLE, "b", "i", "chunk", *[F.col(f"drawn.{c}").alias(c) for c in columns])
 
 

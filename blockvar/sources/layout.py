@@ -43,10 +43,7 @@ class Layout:
             merged = merge_ranges(ranges)
             if len(merged) > 200:  # a longer predicate costs more to plan than it saves
                 merged = [(merged[0][0], merged[-1][1])]
-            condition = F.lit(False)
-            for low, high in merged:
-                condition = condition | ((F.col("pos") >= low) & (F.col("pos") < high))
-            df = df.where(condition)
+            df = df.where(" OR ".join(f"(pos >= {low} AND pos < {high})" for low, high in merged) or "FALSE")
         return df.select(*columns) if columns else df
 
 

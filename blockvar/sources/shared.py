@@ -31,6 +31,15 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def inline_rows(spark: SparkSession, rows: list[tuple[int, ...]], schema: str, most: int = 4000) -> DataFrame:
+    """Integers as a table that is part of the plan (no job makes it); beyond ``most`` rows, a distributed one."""
+    if not rows or len(rows) > most:
+        return spark.createDataFrame(rows, schema)
+    names = [f.split()[0] for f in schema.split(", ")]
+    kinds = ", ".join(f"CAST({f.split()[0]} AS {f.split()[1]}) AS {f.split()[0]}" for f in schema.split(", "))
+    return spark.sql(f"SELECT {kinds} FROM VALUES {', '.join(map(str, rows))} AS t({', '.join(names)})")
+
+
 def number_rows(df: DataFrame, order: list[str], name: str = "rec_key") -> DataFrame:
     """Add 0, 1, 2, ... in the order of columns, without a single-partition window.
 
