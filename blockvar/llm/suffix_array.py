@@ -109,7 +109,8 @@ def anchors(raw: list[bytes], length: int = LENGTH, gram: int = GRAM) -> tuple[n
     cut = np.flatnonzero(np.r_[True, place[1:] != place[:-1]])
     last = np.r_[cut[1:], len(begin)] - 1
     where = place[cut]
-    return np.searchsorted(starts, where, side="right") - 1, h[where], where, begin[cut], begin[last], data
+    # least hashes are small, so they are mixed again before they deal anchors to buckets
+    return np.searchsorted(starts, where, side="right") - 1, mix64(h[where] ^ np.uint64(MULTIPLIER)), where, begin[cut], begin[last], data
 
 
 def runs(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
