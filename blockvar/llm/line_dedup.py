@@ -11,6 +11,11 @@ At depth ``min_lines`` the groups are the intervals of the suffix array whose lo
 lines. All members but the first, in the order of documents and lines, are later copies; their chains of neighbouring
 starts are the maximal repeated runs, and those lines are deleted.
 
+With ``floor='run'`` the word floor holds for a repeated run as a whole: a line goes if it lies in some run of
+``min_lines`` lines and ``min_words`` words or more, of any length, that occurs before. Every such run is a union of
+runs that are just large enough on one side, and those have at most as many lines as the floor has words. Each is named
+by its length and the ranks of the two blocks of 2^k lines that cover it, so levels of prefix doubling suffice.
+
 Defined cases: a null text has no lines; lines without a word are never counted nor deleted; a null id is the smallest;
 rows equal in id and text are one document (all of them are treated alike); overlapping copies inside a document count
 as copies; an empty table gives an empty result; other columns are returned unchanged and may have any names.
@@ -23,7 +28,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from blockvar.llm.common import SPACES, free_column, materialise, partitions, words_column
@@ -120,6 +125,37 @@ def repeated_suffixes(lines: DataFrame, depth: int) -> DataFrame:
         level, size = deepen(level, level, size), 2 * size
 
 
+def smallest_runs(lines: DataFrame, min_lines: int, min_words: int) -> DataFrame:
+    """d, th, i, n: from each line on, and up to each line, the shortest run of n lines with ``min_lines`` lines and ``min_words`` words."""
+    doc = Window.partitionBy("d", "th")
+    placed = lines.withColumn("stop", F.sum("w").over(doc.orderBy("i"))).withColumn("start", F.col("stop") - F.col("w")).withColumn("total", F.count("*").over(doc))
+    after, before = doc.orderBy("start").rangeBetween(0, min_words - 1), doc.orderBy("stop").rangeBetween(1 - min_words, 0)
+    sides = placed.select("d", "th", "i", "total", F.count("*").over(after).alias("n"), F.sum("w").over(after).alias("nw"), F.count("*").over(before).alias("m"), F.sum("w").over(before).alias("mw"))
+    n, m = (F.greatest(F.col(c), F.lit(min_lines)).cast("int") for c in ("n", "m"))
+    ahead = F.when((F.col("nw") >= min_words) & (F.col("i") + n <= F.col("total")), F.struct(F.col("i").alias("i"), n.alias("n")))
+    back = F.when((F.col("mw") >= min_words) & (F.col("i") + 1 >= m), F.struct((F.col("i") + 1 - m).alias("i"), m.alias("n")))
+    return sides.select("d", "th", F.explode(F.array_compact(F.array(ahead, back))).alias("run")).select("d", "th", "run.i", "run.n").dropDuplicates()
+
+
+def repeated_runs(lines: DataFrame, min_lines: int, min_words: int) -> DataFrame:
+    """d, th, i: the lines in later copies of runs of ``min_lines`` lines and ``min_words`` words or more."""
+    lines = lines.repartition(partitions(lines.sparkSession), "d", "th").dropDuplicates(["d", "th", "i"])  # rows equal in id and text are one
+    lines, min_words = materialise(lines, "lines"), max(1, min_words)
+    most = max(min_lines, min_words)
+    level, size, levels = rank_suffixes(lines), 1, None
+    while True:
+        named = level.select("d", "th", "i", F.lit(size).alias("size"), "rank")
+        levels = named if levels is None else levels.unionByName(named)
+        if 2 * size > most or level.isEmpty():
+            break
+        level, size = deepen(level, level, size), 2 * size
+    runs = smallest_runs(lines, min_lines, min_words).withColumn("size", F.pow(F.lit(2), F.floor(F.log2("n"))).cast("int"))
+    head, tail = levels.withColumnRenamed("rank", "r1"), levels.select("d", "th", F.col("i").alias("at"), "size", F.col("rank").alias("r2"))
+    both = runs.join(head.hint("merge"), ["d", "th", "i", "size"]).withColumn("at", F.col("i") + F.col("n") - F.col("size")).join(tail.hint("merge"), ["d", "th", "at", "size"])
+    found = rank_suffixes(both.select("d", "th", "i", F.col("n").cast("long").alias("w"), (F.col("r1") * (most + 1) + F.col("n")).alias("k1"), F.col("r2").alias("k2")))
+    return found.where("later").select("d", "th", F.explode(F.sequence("i", (F.col("i") + F.col("w") - 1).cast("int"))).alias("i"))
+
+
 def rebuild(batches: Iterable[pa.RecordBatch], depth: int, keep: str) -> Iterator[pa.RecordBatch]:
     """Texts without the lines of later copies; columns body and starts are replaced."""
     for batch in batches:
@@ -143,29 +179,36 @@ def rebuild(batches: Iterable[pa.RecordBatch], depth: int, keep: str) -> Iterato
         yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in names), *extra], names=[*names, "n_lines", "n_removed", "n_runs", "kept"])
 
 
-def remove_line_runs(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int = MIN_WORDS, text: str = "text", doc_id: str = "doc_id", keep: str = "text") -> DataFrame:
+def remove_line_runs(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int = MIN_WORDS, text: str = "text", doc_id: str = "doc_id", keep: str = "text", floor: str = "stretch") -> DataFrame:
     """doc_id, the other columns of ``docs`` (not with ``keep='digest'``), n_lines, n_removed, n_runs, kept.
 
     ``kept`` is the text that stays, or its SHA-256 in hex. Added columns take an underscore where ``docs`` has such a name.
+    ``floor`` says where ``min_words`` must lie: in each ``stretch`` of ``min_lines`` lines, or in the ``run`` as a whole.
     """
     if min_lines < 1:
         raise ValueError("min_lines must be 1 or more")
+    if floor not in ("stretch", "run"):
+        raise ValueError("floor must be stretch or run")
     others = [] if keep == "digest" else [c for c in docs.columns if c not in (text, doc_id)]
     body = F.coalesce(F.col(f"`{text}`"), F.lit(""))
-    later = repeated_suffixes(line_table(docs, text, doc_id), min_lines).where(F.col("later") & (F.col("w") >= min_words))
+    lines = line_table(docs, text, doc_id)
+    if floor == "run":
+        later, depth = repeated_runs(lines, min_lines, min_words), 1  # single lines
+    else:
+        later, depth = repeated_suffixes(lines, min_lines).where(F.col("later") & (F.col("w") >= min_words)), min_lines
     starts = later.groupBy("d", "th").agg(F.collect_set("i").alias("starts"))
     rows = docs.select(F.col(f"`{doc_id}`").alias("id"), *keys_of(F.col(f"`{doc_id}`"), body), body.alias("body"), *[F.col(f"`{c}`").alias(f"c{j}") for j, c in enumerate(others)])
     found = rows.join(starts.hint("merge"), ["d", "th"], "left")  # merged at any size: texts move in proportion to the input
     found = found.drop("d", "th")
     fields = [f"{f.name} {f.dataType.simpleString()}" for f in found.schema if f.name not in ("body", "starts")]
-    done = found.mapInArrow(lambda b: rebuild(b, min_lines, keep), ", ".join([*fields, "n_lines long", "n_removed long", "n_runs long", "kept string"]))
+    done = found.mapInArrow(lambda b: rebuild(b, depth, keep), ", ".join([*fields, "n_lines long", "n_removed long", "n_runs long", "kept string"]))
     names = [free_column(docs.select(*[f"`{c}`" for c in others]), c) for c in done.columns[-4:]]
     return done.select(F.col("id").alias("doc_id"), *[F.col(f"c{j}").alias(c) for j, c in enumerate(others)], *[F.col(c).alias(n) for c, n in zip(done.columns[-4:], names, strict=True)])
 
 
 def remove_line_runs_from(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int = MIN_WORDS) -> DataFrame:
-    """The columns of ``docs`` without later copies of runs of lines, ``n_chars`` counted anew; documents left without a word by it go."""
-    found = remove_line_runs(docs, min_lines, min_words)
+    """The columns of ``docs`` without later copies of runs that have the words as a whole, ``n_chars`` counted anew; documents left without a word by it go."""
+    found = remove_line_runs(docs, min_lines, min_words, floor="run")
     removed, kept = found.columns[-3], found.columns[-1]
     new = {"text": F.col(kept), "n_chars": F.length(kept).cast("long")}
     return found.where((F.col(removed) == 0) | (F.translate(kept, SPACES, "") != "")).select(*[new.get(c, F.col(f"`{c}`")).alias(c) for c in docs.columns])
