@@ -206,8 +206,8 @@ def remove_line_runs(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int
     return done.select(F.col("id").alias("doc_id"), *[F.col(f"c{j}").alias(c) for j, c in enumerate(others)], *[F.col(c).alias(n) for c, n in zip(done.columns[-4:], names, strict=True)])
 
 
-def remove_line_runs_from(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int = MIN_WORDS) -> DataFrame:
-    """The columns of ``docs`` without later copies of runs that have the words as a whole, ``n_chars`` counted anew; documents left without a word by it go."""
+def remove_line_runs_from(docs: DataFrame, min_lines: int = 1, min_words: int = MIN_WORDS) -> DataFrame:
+    """The columns of ``docs`` without later copies of runs that have the words as a whole, on one line or more; ``n_chars`` counted anew; documents left without a word by it go."""
     found = remove_line_runs(docs, min_lines, min_words, floor="run")
     removed, kept = found.columns[-3], found.columns[-1]
     new = {"text": F.col(kept), "n_chars": F.length(kept).cast("long")}

@@ -74,3 +74,10 @@ def test_stage_deletes_long_runs_of_short_lines(spark):
     rows = [(i, f"own {i} first\n{poem}\nown {i} last") for i in range(3)]
     got = {r["doc_id"]: r["text"] for r in ld.remove_line_runs_from(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {0: rows[0][1], 1: "own 1 first\nown 1 last", 2: "own 2 first\nown 2 last"}
+
+
+def test_stage_deletes_passages_on_one_line(spark):
+    passage = " ".join(f"word{k}" for k in range(60))
+    rows = [(i, f"own {i} first\n{passage}\nown {i} last") for i in range(3)]
+    got = {r["doc_id"]: r["text"] for r in ld.remove_line_runs_from(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {0: rows[0][1], 1: "own 1 first\nown 1 last", 2: "own 2 first\nown 2 last"}
