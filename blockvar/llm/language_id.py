@@ -121,16 +121,21 @@ def training_fold(doc_id) -> F.Column:  # noqa: ANN001
     return F.crc32(doc_id.cast("string").cast("binary")) % 5 != 0
 
 
-def labelled_sample(docs: DataFrame, per_lang: int = DOCS_PER_LANG, per_doc: int = WINDOWS_PER_DOC, text: str = "text", lang: str = "lang", doc_id: str = "doc_id") -> tuple[np.ndarray, list[str]]:
-    """Windows and their languages from at most ``per_lang`` documents of each language, chosen by a hash of the id.
+def sampled_ids(rows: DataFrame, per_lang: int) -> list:
+    """Ids (column i) of at most ``per_lang`` rows of each language (column l), chosen by a hash of the id.
 
     Ids are ranked first, by language and a bucket of the hash, so that no task ranks a whole language and texts move
     for the sample alone.
     """
-    rows = docs.select(F.col(doc_id).alias("i"), F.col(lang).alias("l"), F.col(text).alias("t")).where("l IS NOT NULL AND t IS NOT NULL").where(training_fold(F.col("i")))
     order = rows.select("i", "l").withColumn("h", F.xxhash64("i")).withColumn("part", F.pmod("h", F.lit(SAMPLE_PARTS)))
     ranked = order.withColumn("k", F.row_number().over(Window.partitionBy("l", "part").orderBy("h", "i"))).where(F.col("k") <= max(1, per_lang // SAMPLE_PARTS))
-    chosen = [r["i"] for r in ranked.select("i").distinct().collect()]  # at most per_lang ids of each language
+    return [r["i"] for r in ranked.select("i").distinct().collect()]
+
+
+def labelled_sample(docs: DataFrame, per_lang: int = DOCS_PER_LANG, per_doc: int = WINDOWS_PER_DOC, text: str = "text", lang: str = "lang", doc_id: str = "doc_id") -> tuple[np.ndarray, list[str]]:
+    """Windows and their languages from at most ``per_lang`` documents of each language, chosen by a hash of the id."""
+    rows = docs.select(F.col(doc_id).alias("i"), F.col(lang).alias("l"), F.col(text).alias("t")).where("l IS NOT NULL AND t IS NOT NULL").where(training_fold(F.col("i")))
+    chosen = sampled_ids(rows, per_lang)
 
     def cut(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in frames:
@@ -207,12 +212,26 @@ def language_table(docs: DataFrame) -> DataFrame:
     return found.select("doc_id", F.coalesce(~training_fold(F.col("doc_id")), F.lit(True)).alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
 
 
-#: The pipeline drops texts without letters, and those whose best language is less likely than this (with many languages).
-LEAST_SCORE = 0.2
+#: The pipeline drops texts without letters, and those that score less than this share of held-out documents does.
+LOST_SHARE = 0.01
 
 
-def keep_identified(docs: DataFrame, least: float = LEAST_SCORE) -> DataFrame:
-    """The documents whose language is known; all columns as they were."""
-    found = identify_languages(docs)
+def least_score(docs: DataFrame, net: ByteNetwork, share: float = LOST_SHARE) -> float:
+    """The ``share`` quantile of the scores of held-out labelled documents that are predicted right.
+
+    At most ``DOCS_PER_LANG`` documents of each language are scored. Without one, the middle between the scores of a
+    guess and of certainty.
+    """
+    rows = docs.select(F.col("doc_id").alias("i"), F.col("lang").alias("l"), F.col("text").alias("t")).where("l IS NOT NULL AND t IS NOT NULL").where(~training_fold(F.col("i")))
+    chosen = sampled_ids(rows, DOCS_PER_LANG)
+    found = identify_languages(rows.where(F.col("i").isin(chosen)), net, text="t").where("lang_pred = l").select("lang_score").collect() if chosen else []
+    return float(np.quantile([r["lang_score"] for r in found], share)) if found else (1 + 1 / len(net.langs)) / 2
+
+
+def keep_identified(docs: DataFrame, least: float | None = None) -> DataFrame:
+    """The documents whose language is known with a score of ``least`` or more (``least_score`` if not given); all columns as they were."""
+    net = train_network(docs)
+    found = identify_languages(docs, net)
     pred, score = found.columns[-2:]
-    return found.where((F.col(pred) != UNKNOWN) & (F.col(score) >= least)).select(*[f"`{c}`" for c in docs.columns])
+    bound = least_score(docs, net) if least is None else least
+    return found.where((F.col(pred) != UNKNOWN) & (F.col(score) >= bound)).select(*[f"`{c}`" for c in docs.columns])

@@ -127,6 +127,14 @@ def test_language(spark, data, docs, odd_docs):
     assert language_id.language_table(odd_docs.limit(0)).count() == 0
 
 
+def test_foreign_and_junk_texts_are_rejected(spark, docs):
+    planted = ["Kaikki ihmiset syntyvät vapaina ja tasavertaisina arvoltaan ja oikeuksiltaan. " * 4, "日本語の文章はここにあります。これは長い文です。" * 6, "F37FB12C87288A64F29A7AB5EEE226" * 15, "a" * 600]
+    rows = spark.createDataFrame([(-1 - k, t) for k, t in enumerate(planted)], "doc_id long, text string")
+    kept = {r["doc_id"] for r in language_id.keep_identified(docs.unionByName(rows, allowMissingColumns=True)).select("doc_id").collect()}
+    assert not kept & {-1, -2, -3, -4}
+    assert len(kept) >= 0.96 * docs.count()
+
+
 def test_gradient_is_right():
     net = language_id.ByteNetwork(["a", "b"])
     net.p = {k: v.astype(np.float64) for k, v in net.p.items()}
