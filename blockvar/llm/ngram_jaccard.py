@@ -185,10 +185,12 @@ def linked(sets: list[np.ndarray], similarity: float) -> np.ndarray:
     return out & (common > 0)
 
 
-def group_links(nodes: list[tuple[int, int]], side: np.ndarray, sets: list[np.ndarray], similarity: float) -> list[tuple]:
-    """Links of each node in its group (across sides if there are two), and the least node it hangs together with here."""
+def group_links(nodes: list[tuple[int, int]], side: np.ndarray, sets: list[np.ndarray], similarity: float, across: bool) -> list[tuple]:
+    """Links of each node in its group (``across``: only between its sides, of which one may be empty), and the least node it hangs together with here."""
+    if across and (side.all() or not side.any()):
+        return []
     adjacent = linked(sets, similarity)
-    if side.any():
+    if across:
         adjacent &= side[:, None] != side[None, :]
     rank = np.empty(len(nodes), np.int64)
     order = sorted(range(len(nodes)), key=nodes.__getitem__)
@@ -211,7 +213,7 @@ def link_rows(batches: Iterable[pa.RecordBatch], similarity: float) -> Iterator[
     key, nodes, side, sets = None, [], [], []
 
     def done() -> list[tuple]:
-        return group_links(nodes, np.array(side), sets, similarity) if len(nodes) > 1 else []
+        return group_links(nodes, np.array(side), sets, similarity, key[2] != key[3]) if len(nodes) > 1 else []
 
     def table(rows: list[tuple]) -> pa.RecordBatch:
         columns = list(zip(*rows, strict=True)) if rows else [(), (), ()]

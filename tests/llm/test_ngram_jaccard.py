@@ -65,6 +65,13 @@ def test_large_groups_are_cut_into_blocks(spark, monkeypatch):
     assert rows_of(nj.jaccard_table(spark.createDataFrame(rows, "doc_id long, text string"))) == brute(rows)
 
 
+def test_empty_blocks_add_no_links(spark, monkeypatch):
+    base = [f"word{k}" for k in range(60)]
+    rows = [(i, " ".join([*base, f"end{i}"])) for i in range(4)]
+    monkeypatch.setattr(nj, "BLOCK_BYTES", 64)  # many more blocks than nodes
+    assert rows_of(nj.jaccard_table(spark.createDataFrame(rows, "doc_id long, text string"))) == brute(rows)
+
+
 def test_prefixes_shorten_until_the_recall():
     assert nj.prefix_depth(recall=0.99) == 5 and nj.prefix_depth() == 4 and nj.prefix_depth(0.5) == 1
     depth = nj.prefix_depth()
