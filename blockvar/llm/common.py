@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,9 +20,11 @@ SPACE_CLASS = "[\\x20\\x09-\\x0D]"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that the driver and all executors see: ``spark.checkpoint.dir``, or a local one where that is unset (tests)."""
+    """Folder that the driver and all executors see: ``spark.checkpoint.dir``, or a local one where that is unset and all runs in one process (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not found:
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = getattr(shared_dir, "own", None) or tempfile.mkdtemp(prefix="blockvar-shared-")
         shared_dir.own = found
     return found.rstrip("/")
@@ -105,11 +110,34 @@ def words_column(text: Column) -> Column:
     return F.filter(F.split(F.coalesce(text, F.lit("")), f"{SPACE_CLASS}+"), lambda w: w != "")
 
 
-def blobs(keys: np.ndarray, data: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-    """Rows of ``data`` by equal ``keys``; keys ascending, rows keep their order."""
-    order = np.argsort(keys, kind="stable")
-    keys = keys[order]
-    cuts = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]]) if len(keys) else np.zeros(0, np.int64)
-    for a, b in zip(cuts, np.r_[cuts[1:], len(keys)], strict=True):
-        yield int(keys[a]), data[order[a:b]]
+def give_back() -> None:
+    """Return freed memory of a Python worker to the system: workers are used again, and would keep their largest size."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library: nothing to trim
+        return
 
+
+def freeing(run: Callable[[Iterable], Iterator]) -> Callable[[Iterable], Iterator]:
+    """``run`` of a task's batches, after which the worker gives its memory back."""
+
+    def wrapped(batches: Iterable) -> Iterator:
+        yield from run(batches)
+        give_back()
+
+    return wrapped
+
+
+def slices(batch: pa.RecordBatch, column: str, most: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """Cut a batch where the bytes of a text or binary column reach ``most``; views, not copies. An empty batch comes as it is."""
+    size = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
+    total = np.cumsum(size, dtype=np.int64)
+    at = 0
+    while at < len(total):
+        done = total[at - 1] if at else 0
+        stop = max(at + 1, int(np.searchsorted(total, done + most, side="left")) + 1)
+        yield batch.slice(at, stop - at)
+        at = stop
+    if not len(total):
+        yield batch

@@ -4,6 +4,9 @@ import random
 import re
 from collections import Counter
 
+import numpy as np
+import pytest
+
 from blockvar.llm import ngram_jaccard as nj
 from blockvar.llm.components import connected_components
 from blockvar.llm.queries import QUERIES
@@ -62,6 +65,7 @@ def test_large_groups_are_cut_into_blocks(spark, monkeypatch):
         rows.append((i, " ".join(w)))
     rows += [(100 + i, " ".join(f"x{rng.randrange(10**6)}" for _ in range(50))) for i in range(20)]
     monkeypatch.setattr(nj, "BLOCK_NODES", 16)
+    monkeypatch.setattr(nj, "RUN_NODES", 12)
     assert rows_of(nj.jaccard_table(spark.createDataFrame(rows, "doc_id long, text string"))) == brute(rows)
 
 
@@ -72,10 +76,64 @@ def test_empty_blocks_add_no_links(spark, monkeypatch):
     assert rows_of(nj.jaccard_table(spark.createDataFrame(rows, "doc_id long, text string"))) == brute(rows)
 
 
-def test_prefixes_shorten_until_the_recall():
-    assert nj.prefix_depth(recall=0.99) == 5 and nj.prefix_depth() == 4 and nj.prefix_depth(0.5) == 1
+def test_worst_case_depth():
     depth = nj.prefix_depth()
-    assert 1 - (1 - 0.8**depth) ** nj.TREES >= nj.RECALL > 1 - (1 - 0.8 ** (depth + 1)) ** nj.TREES
+    assert nj.found_share(0.8, depth) >= nj.RECALL > nj.found_share(0.8, depth + 1)
+    with pytest.raises(ValueError):
+        nj.prefix_depth(0.2)
+
+
+def near_copies(seed, groups, size, words=80, changes=9):
+    rng, rows = random.Random(seed), []
+    for g in range(groups):
+        base = [f"w{g}x{rng.randrange(10**6)}" for _ in range(words)]
+        for _ in range(size):
+            w = list(base)
+            for _ in range(rng.randrange(changes)):
+                w[rng.randrange(words)] = f"n{rng.randrange(10**6)}"
+            rows.append((len(rows), " ".join(w)))
+    return rows
+
+
+def test_descent_goes_on_until_the_measured_recall(spark):
+    """Pairs near the threshold force short prefixes; almost equal texts are found by long ones."""
+    frame = lambda rows: spark.createDataFrame(rows, "doc_id long, text string")
+    loose, tight = near_copies(3, 40, 5), [(i, " ".join(f"g{i // 4}w{k}" for k in range(400)) + f" end{i}") for i in range(80)]
+    steps = {}
+    for name, rows in (("loose", loose), ("tight", tight)):
+        steps[name] = []
+        assert rows_of(nj.join_documents(frame(rows), report=steps[name])) == brute(rows)
+        assert steps[name][-1][1] >= nj.RECALL and all(r < nj.RECALL or nj.found_share(0.8, d) < nj.UNSEEN for d, r in steps[name][:-1])
+    assert steps["tight"][-1][0] > steps["loose"][-1][0]
+
+
+def test_tries_are_whole_across_partitions(spark):
+    """Common prefixes of neighbours, and so the runs, do not depend on where a trie is cut."""
+    rng = random.Random(4)
+    rows = [(i, bytes(rng.choice([0, 1]) for _ in range(12))) for i in range(200)]
+    reps = spark.createDataFrame([(i, i, i, x) for i, x in rows], "d long, th long, n long, sig binary").selectExpr("struct(d, th) AS node", "sig")
+    got = {(r["tree"], r["node"]["d"]): (bytes(r["label"]), r["up"], r["down"]) for r in nj.sorted_tries(reps, 2, 3, 1).collect()}
+    for t in range(2):
+        order = sorted((x[6 * t : 6 * t + 6], i) for i, x in rows)
+        shared = [next((k for k in range(3) if a[0][2 * k : 2 * k + 2] != b[0][2 * k : 2 * k + 2]), 3) for a, b in zip(order[:-1], order[1:], strict=True)]
+        for k, (label, i) in enumerate(order):
+            up, down = (shared[k - 1] if k else 0), (shared[k] if k < len(shared) else 0)
+            assert got.get((t, i), (label, up, down)) == (label, up, down) and ((t, i) in got) == (max(up, down) >= 1)
+
+
+def test_rows_that_hang_together():
+    rng = np.random.default_rng(1)
+    sig = rng.integers(0, 9, (60, 24))
+    for k in range(20, 40):
+        sig[k] = sig[k - 1]
+        sig[k, rng.integers(0, 24, 4)] = 99
+    want, root = list(range(60)), nj.hang_together(sig, 0.8)
+    for _ in range(60):
+        for i in range(60):
+            for j in range(60):
+                if (sig[i] == sig[j]).mean() >= 0.8:
+                    want[i] = want[j] = min(want[i], want[j])
+    assert root.tolist() == want
 
 
 def test_components(spark):
