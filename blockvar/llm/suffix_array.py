@@ -7,15 +7,17 @@ on the string alone. Equal strings therefore have equal anchors at equal places,
 1. Each task sends the hash of every anchor once, with the home (a hash bucket of documents) it was seen in. Anchors
    that one home alone holds, in one document, cannot belong to a repeat and go no further.
 2. Homes find the anchors that are left, drop those whose whole context repeats inside the home (the smaller document
-   in the home already decides them), and send the contexts on, range-partitioned by leading bytes between splitters
-   that were sampled from the documents. A range splits between different leading bytes only, so equal suffixes meet
-   in one bucket and nothing has to be compared across a boundary but the splitters themselves.
-3. Each bucket rotates its strings so that they start at the anchor, sorts them by multikey quicksort (eight bytes to a
-   key, equal runs only) and compares neighbours: in a run of equal strings all but those of the least id are repeats.
+   in the home already decides them), and send the contexts on. The suffix of a string starts at its anchor and goes on
+   with what precedes it; suffixes are range-partitioned between splitters that were sampled from the documents. A
+   splitter is a whole suffix with a document, so a frequent gram, and even one frequent string, is spread over many
+   buckets. A context goes to every bucket that one of its strings belongs to; mostly that is one.
+3. Each bucket sorts its suffixes by multikey quicksort (eight bytes to a key) and compares neighbours: in a run of equal
+   strings all but those of the least document are repeats. Runs that reach a bucket's lower end stay open: they are
+   repeats if an earlier bucket ends with the same string, which the buckets' ends, a flag for each, say.
 4. Homes merge the spans of their documents and cut them out.
 
-A passage that millions of documents share reaches a bucket once per home, not once per document. Nothing is collected
-but the sample of leading bytes.
+A passage that millions of documents share reaches the buckets once per home, not once per document. Nothing is collected
+but the sample of suffixes and the flags.
 
 Defined cases: a null text is empty; texts shorter than ``length`` lose nothing; a null id counts as smaller than any
 other; rows with equal ids never remove each other's bytes; an empty table gives an empty result; other columns are
@@ -35,17 +37,20 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from blockvar.llm.common import free_column, join_bytes, mix64, partitions
+from blockvar.llm.common import free_column, freeing, give_back, join_bytes, materialise, mix64, partitions
 
 LENGTH, GRAM = 50, 24
 MULTIPLIER = 0x9E3779B97F4A7C15
 NO_ID = -(2**63)
-#: Bytes of text whose anchors are sorted together before they are sent; bytes worked on at once; documents sampled for splitters.
-FLUSH_BYTES, STEP_BYTES, SAMPLE_DOCS = 32 << 20, 1 << 20, 2000
+#: Bytes of text whose anchors are sorted together before they are sent; bytes worked on at once; documents sampled for
+#: splitters, and suffixes of each.
+FLUSH_BYTES, STEP_BYTES, SAMPLE_DOCS, SAMPLE_EACH = 16 << 20, 1 << 20, 2000, 24
+#: Rows that a quicksort no longer parts; contexts whose strings are written out at a time.
+LEAF, SLICE = 4096, 4000
 SEEDS = pa.schema([("bucket", pa.int32()), ("solo", pa.binary()), ("solo_home", pa.binary()), ("many", pa.binary()), ("own", pa.binary()), ("own_home", pa.binary())])
 LIVE = pa.schema([("home", pa.int32()), ("live", pa.binary())])
 CONTEXTS = pa.schema([("bucket", pa.int32()), ("home", pa.int32()), ("meta", pa.binary()), ("context", pa.binary()), ("spans", pa.binary())])
-SPANS = pa.schema([("home", pa.int32()), ("spans", pa.binary())])
+SPANS = pa.schema([("home", pa.int32()), ("spans", pa.binary()), ("bucket", pa.int32()), ("open", pa.binary()), ("goes_on", pa.bool_())])
 #: A context's row, document, first string in its document, bytes before the anchor, strings, and how far it goes on
 #: repeating itself without a gap; a span of a row.
 META = np.dtype([("row", "<u4"), ("doc", "<i8"), ("first", "<u4"), ("before", "u1"), ("count", "u1"), ("extra", "<u4")])
@@ -57,7 +62,7 @@ KEPT = {"bytes": ("kept", "binary"), "text": ("kept", "string"), "digest": ("kep
 
 
 def ddl(schema: pa.Schema) -> str:
-    return ", ".join(f"`{f.name}` {'int' if pa.types.is_int32(f.type) else 'binary'}" for f in schema)
+    return ", ".join(f"`{f.name}` {'int' if pa.types.is_int32(f.type) else 'boolean' if pa.types.is_boolean(f.type) else 'binary'}" for f in schema)
 
 
 def gram_hashes(data: np.ndarray, width: int) -> np.ndarray:
@@ -241,26 +246,71 @@ def leading(data: np.ndarray, at: np.ndarray, gram: int) -> np.ndarray:
     return out.view(">u8").ravel().astype(np.uint64)
 
 
-def multikey_sort(words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Order of rows by their words, and the number of each sorted row's run of equal rows.
+def turned_strings(data: np.ndarray, start: np.ndarray, before: np.ndarray, count: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """All strings of contexts, each turned so that it begins at its anchor: the context, the string's place in it, and the bytes, with the number of bytes before the anchor as the last one."""
+    one = np.repeat(np.arange(len(start)), count)
+    step = np.arange(len(one)) - np.repeat(np.cumsum(count) - count, count)
+    lead = before[one] - step
+    rows = data[(start[one] + step)[:, None] + (lead[:, None] + np.arange(length)) % length]
+    return one, step, np.concatenate([rows, lead[:, None].astype(np.uint8)], 1)
 
-    A multikey quicksort a word at a time: rows are sorted by one word, and only runs that are still equal are sorted
-    by the next, so distinct rows are not looked at beyond the word that tells them apart.
-    """
-    n = len(words)
-    order = np.argsort(words[:, 0], kind="stable") if n else np.zeros(0, np.int64)
-    first = words[order, 0]
-    fresh = np.r_[True, first[1:] != first[:-1]] if n else np.zeros(0, bool)
-    for w in range(1, words.shape[1]):
+
+def suffix_keys(turned: np.ndarray, doc: np.ndarray) -> np.ndarray:
+    """Suffixes with their documents, as fixed-width byte strings that sort like (suffix, document)."""
+    ids = (doc.astype(np.int64).view(np.uint64) ^ np.uint64(1 << 63)).astype(">u8").view(np.uint8).reshape(-1, 8)
+    both = np.ascontiguousarray(np.concatenate([turned, ids], 1))
+    return both.view(f"S{both.shape[1]}").ravel()
+
+
+def key_leads(keys: np.ndarray, gram: int) -> np.ndarray:
+    """What ``leading`` gives for the anchors of suffix keys."""
+    rows = keys.view(np.uint8).reshape(len(keys), -1) if len(keys) else np.zeros((0, 8), np.uint8)
+    return leading(rows.ravel(), np.arange(len(keys)) * rows.shape[1], gram)
+
+
+def sort_leaf(words: np.ndarray, part: np.ndarray, depth: int) -> np.ndarray:
+    """``part`` in the order of its rows from word ``depth`` on: by one word, then runs that are still equal by the next."""
+    first = words[part, depth]
+    inner = np.argsort(first, kind="stable")
+    part, first = part[inner], first[inner]
+    fresh = np.r_[True, first[1:] != first[:-1]]
+    for w in range(depth + 1, words.shape[1]):
         run = np.cumsum(fresh) - 1
-        open_ = np.flatnonzero(np.bincount(run, minlength=1)[run] > 1) if n else np.zeros(0, np.int64)
+        open_ = np.flatnonzero(np.bincount(run)[run] > 1)
         if not len(open_):
             break
-        value = words[order[open_], w]
+        value = words[part[open_], w]
         inner = np.lexsort((value, run[open_]))
-        order[open_] = order[open_][inner]
+        part[open_] = part[open_][inner]
         value, own = value[inner], run[open_]
         fresh[open_] |= np.r_[True, (value[1:] != value[:-1]) | (own[1:] != own[:-1])]
+    return part
+
+
+def multikey_sort(words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Order of rows by their words, and the number of each sorted row's run of equal rows.
+
+    A multikey quicksort: rows are parted by one word into those below, at and above a pivot; those at it go on with the
+    next word. Parts of at most ``LEAF`` rows are sorted at once.
+    """
+    n, width = words.shape
+    order, parts = np.arange(n), [(0, n, 0)]
+    while parts:
+        low, high, depth = parts.pop()
+        if high - low < 2 or depth == width:
+            continue
+        part = order[low:high]
+        if high - low <= LEAF:
+            order[low:high] = sort_leaf(words, part, depth)
+            continue
+        value = words[part, depth]
+        spread = np.sort(value[:: max(1, len(value) // 255)])
+        pivot = spread[len(spread) // 2]
+        below, above = value < pivot, value > pivot
+        less, more = part[below], part[above]
+        order[low:high] = np.concatenate([less, part[~(below | above)], more])
+        parts += [(low, low + len(less), depth), (low + len(less), high - len(more), depth + 1), (high - len(more), high, depth)]
+    fresh = np.r_[True, (words[order[1:]] != words[order[:-1]]).any(1)] if n else np.zeros(0, bool)
     return order, np.cumsum(fresh) - 1
 
 
@@ -335,10 +385,9 @@ def context_rows(docs: pa.Table, live: pa.Table, home: int, splitters: np.ndarra
     spans["row"], spans["start"], spans["end"] = meta["row"][late], meta["first"][late], meta["first"][late] + length - 1 + meta["count"][late]
     spans = merge_spans(spans)
     meta, context = fold_repeats(meta[~late], context[~late], length)
-    lead = leading(context.ravel(), np.arange(len(meta)) * width + meta["before"], gram)
-    bucket = np.searchsorted(splitters, lead, side="right")
+    at, bucket = bucket_of(meta, context, splitters, length, gram)
     order = np.argsort(bucket, kind="stable")
-    meta, context, bucket = meta[order], context[order], bucket[order]
+    meta, context, bucket = meta[at[order]], context[at[order]], bucket[order]
     lens = length - 1 + meta["count"].astype(np.int64)
     edges = np.searchsorted(bucket, np.arange(len(splitters) + 2))
     rows, given, pack = [], home % (len(splitters) + 1), zstandard.ZstdCompressor(level=1)
@@ -347,14 +396,40 @@ def context_rows(docs: pa.Table, live: pa.Table, home: int, splitters: np.ndarra
         if s.start < s.stop or (b == given and len(spans)):
             keep = np.arange(width) < lens[s, None]
             rows.append((b, home, pack.compress(meta[s].tobytes()), pack.compress(context[s][keep].tobytes()), spans.tobytes() if b == given else b""))
+    del metas, contexts, meta, context
+    give_back()
     return pa.Table.from_arrays([pa.array(list(c), f.type) for c, f in zip(zip(*rows, strict=True), CONTEXTS, strict=True)], schema=CONTEXTS)
 
 
-def bucket_spans(batches: Iterable[pa.RecordBatch], length: int = LENGTH, gram: int = GRAM) -> Iterator[pa.RecordBatch]:
-    """Step 3: sort the suffixes of one bucket and pass on the spans of its repeats by home."""
-    metas, homes, flat, own, unpack = [], [], [], [], zstandard.ZstdDecompressor()
+def bucket_of(meta: np.ndarray, context: np.ndarray, splitters: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
+    """The buckets that contexts go to: the context, and a bucket that holds one of its strings.
+
+    Between splitters with other leading bytes all strings of a context are in one bucket; only where a splitter shares
+    them are the strings written out.
+    """
+    width, none = context.shape[1], np.zeros(0, np.int64)
+    flat = context.ravel()
+    lead = leading(flat, np.arange(len(meta)) * width + meta["before"], gram)
+    marks = key_leads(splitters, gram)
+    low, high = np.searchsorted(marks, lead, "left"), np.searchsorted(marks, lead, "right")
+    at, bucket = [np.flatnonzero(low == high)], [low[low == high]]
+    wide = np.flatnonzero(low != high)
+    for a in range(0, len(wide), SLICE):
+        some = wide[a : a + SLICE]
+        one, _, turned = turned_strings(flat, some * width, meta["before"][some].astype(np.int64), meta["count"][some].astype(np.int64), length)
+        found = np.searchsorted(splitters, suffix_keys(turned, meta["doc"][some][one]), "right")
+        pairs = np.unique(np.stack([some[one], found], 1), axis=0)
+        at.append(pairs[:, 0])
+        bucket.append(pairs[:, 1])
+    return np.concatenate([none, *at]), np.concatenate([none, *bucket])
+
+
+def bucket_spans(batches: Iterable[pa.RecordBatch], splitters: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> Iterator[pa.RecordBatch]:
+    """Step 3: sort the suffixes of one bucket and pass on the spans of its repeats by home. Spans of the run at the lower
+    end come apart (``open``); a row without a home says whether the run at the upper end ``goes_on``."""
+    metas, homes, flat, own, unpack, bucket = [], [], [], [], zstandard.ZstdDecompressor(), 0
     for batch in batches:
-        for home, meta, context, spans in zip(*(batch.column(c).to_pylist() for c in ("home", "meta", "context", "spans")), strict=True):
+        for bucket, home, meta, context, spans in zip(*(batch.column(c).to_pylist() for c in ("bucket", "home", "meta", "context", "spans")), strict=True):  # noqa: B007
             m = np.frombuffer(unpack.decompress(meta), META)
             metas.append(m)
             homes.append(np.full(len(m), home, np.int32))
@@ -370,55 +445,80 @@ def bucket_spans(batches: Iterable[pa.RecordBatch], length: int = LENGTH, gram:
     lens = length - 1 + meta["count"].astype(np.int64)
     starts = np.cumsum(lens) - lens
     found: list[tuple[np.ndarray, np.ndarray]] = []
+    pending: list[tuple[np.ndarray, np.ndarray]] = []
+    low, high = splitters[bucket - 1 : bucket] if bucket else splitters[:0], splitters[bucket : bucket + 1]
+    marks, goes_on = key_leads(np.concatenate([low, high]), gram), False
+    ends = [k.view(np.uint8)[: length + 1] if len(k) else None for k in (low, high)]  # suffixes without their documents
 
-    def note(rec: np.ndarray, start: np.ndarray, end: np.ndarray) -> None:
+    def note(to: list, rec: np.ndarray, start: np.ndarray, end: np.ndarray) -> None:
         s = np.zeros(len(rec), SPAN)
         s["row"], s["start"], s["end"] = meta["row"][rec], start, end + meta["extra"][rec]
-        found.append((home[rec], s))
+        to.append((home[rec], s))
 
-    # anchors that two documents of this bucket share; the others cannot repeat
+    # anchors that two documents of this bucket share, or that lie at its ends; the others cannot repeat
+    at_end = np.isin(leading(data, starts + meta["before"], gram), marks) if len(meta) else np.zeros(0, bool)
     grams = whole_words(data[(starts + meta["before"])[:, None] + np.arange(gram)]) if len(meta) else np.zeros((0, 3), np.uint64)
     order, run = multikey_sort(grams)
     del grams
     d = meta["doc"][order]
     cut, _ = runs(run)
-    shared = (np.minimum.reduceat(d, cut) != np.maximum.reduceat(d, cut)) if len(cut) else np.zeros(0, bool)
+    shared = (np.minimum.reduceat(d, cut) != np.maximum.reduceat(d, cut)) | np.logical_or.reduceat(at_end[order], cut) if len(cut) else np.zeros(0, bool)
     rec, run = order[shared[run]], run[shared[run]]
-    slices, a = [], 0
-    ends = np.flatnonzero(np.r_[run[1:] != run[:-1], True]) + 1 if len(run) else []
-    for e in ends:  # whole runs, a few thousand records at a time: each gives some ten strings of 50 bytes
-        if e - a >= 4_000:
-            slices.append(rec[a:e])
+    # whole runs, a few thousand records at a time: each gives some ten strings of 50 bytes
+    parts, a = [], 0
+    for e in np.flatnonzero(np.r_[run[1:] != run[:-1], True]) + 1 if len(run) else []:
+        if e - a >= SLICE:
+            parts.append(rec[a:e])
             a = e
     if a < len(rec):
-        slices.append(rec[a:])
-    for part in slices:
+        parts.append(rec[a:])
+    for part in parts:
         late, _ = split_repeats(context_words(matrix(data, starts[part], lens[part], width), meta[part]), meta["doc"][part])
-        note(part[late], meta["first"][part[late]], meta["first"][part[late]] + lens[part[late]])
+        note(found, part[late], meta["first"][part[late]], meta["first"][part[late]] + lens[part[late]])
         part = part[~late]
-        count = meta["count"][part].astype(np.int64)
-        one = np.repeat(part, count)
-        step = np.arange(len(one)) - np.repeat(np.cumsum(count) - count, count)
-        before = meta["before"][one].astype(np.int64) - step
-        turned = data[(starts[one] + step)[:, None] + (before[:, None] + np.arange(length)) % length]
-        late, _ = split_repeats(whole_words(np.concatenate([turned, before[:, None].astype(np.uint8)], 1)), meta["doc"][one])
-        start = meta["first"][one[late]] + step[late]
-        note(one[late], start, start + length)
+        one, step, turned = turned_strings(data, starts[part], meta["before"][part].astype(np.int64), meta["count"][part].astype(np.int64), length)
+        one = part[one]
+        if at_end[one].any():  # of contexts at the bucket's ends only some strings are its own
+            edge = np.flatnonzero(at_end[one])
+            keys = suffix_keys(turned[edge], meta["doc"][one[edge]])
+            inside = np.ones(len(one), bool)
+            inside[edge] = (keys >= low[0] if len(low) else True) & (keys < high[0] if len(high) else True)
+            one, step, turned = one[inside], step[inside], turned[inside]
+        late, _ = split_repeats(whole_words(turned), meta["doc"][one])
+        start = meta["first"][one] + step
+        note(found, one[late], start[late], start[late] + length)
+        if ends[0] is not None and at_end[one].any():
+            first = (turned == ends[0]).all(1) & ~late
+            note(pending, one[first], start[first], start[first] + length)
+        goes_on |= ends[1] is not None and bool((turned == ends[1]).all(1).any())
     for h, spans in own:
         found.append((np.full(len(spans), h, np.int32), spans))
-    if not found:
-        return
-    homes, spans = np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
-    order = np.argsort(homes, kind="stable")
-    homes, spans = homes[order], spans[order]
-    out = [(int(homes[a]), merge_spans(spans[a:b]).tobytes()) for a, b in zip(*runs(homes), strict=True)]
-    yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in out], pa.int32()), pa.array([r[1] for r in out], pa.binary())], schema=SPANS)
+
+    def by_home(parts: list) -> dict[int, bytes]:
+        if not parts:
+            return {}
+        homes, spans = np.concatenate([f[0] for f in parts]), np.concatenate([f[1] for f in parts])
+        order = np.argsort(homes, kind="stable")
+        homes, spans = homes[order], spans[order]
+        return {int(homes[a]): merge_spans(spans[a:b]).tobytes() for a, b in zip(*runs(homes), strict=True)}
+
+    closed, open_ = by_home(found), by_home(pending)
+    rows = [(h, closed.get(h, b""), bucket, open_.get(h, b""), False) for h in sorted(closed | open_)] + [(-1, b"", bucket, b"", bool(goes_on))]
+    yield pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(zip(*rows, strict=True), SPANS, strict=True)], schema=SPANS)
+
+
+def carried_buckets(splitters: np.ndarray, goes_on: set[int], length: int) -> frozenset[int]:
+    """Buckets whose lower end continues a run that an earlier bucket holds."""
+    heads = [k.ljust(splitters.itemsize, b"\0")[: length + 1] for k in splitters.tolist()]
+    ending = {heads[b]: b for b in sorted(goes_on, reverse=True)}  # the first bucket that ends with the string
+    return frozenset(b + 1 for b, h in enumerate(heads) if ending.get(h, b + 1) <= b)
 
 
-def cut_rows(docs: pa.Table, spans: pa.Table, keep: str) -> pa.Table:
-    """Step 4: texts of a home without their spans, as ``keep`` says."""
+def cut_rows(docs: pa.Table, spans: pa.Table, keep: str, carried: frozenset[int]) -> pa.Table:
+    """Step 4: texts of a home without their spans, as ``keep`` says. Open spans count if their bucket is ``carried`` into."""
     table, _, raw = ordered(docs)
-    merged = merge_spans(np.concatenate([np.frombuffer(x, SPAN) for x in spans.column("spans").to_pylist()] or [np.zeros(0, SPAN)]))
+    cuts = spans.column("spans").to_pylist() + [x for x, b in zip(spans.column("open").to_pylist(), spans.column("bucket").to_pylist(), strict=True) if b in carried]
+    merged = merge_spans(np.concatenate([np.frombuffer(x, SPAN) for x in cuts] or [np.zeros(0, SPAN)]))
     edges = np.searchsorted(merged["row"], np.arange(len(raw) + 1))
     kept, removed = [], []
     start, end = merged["start"].tolist(), merged["end"].tolist()
@@ -445,28 +545,30 @@ def cut_rows(docs: pa.Table, spans: pa.Table, keep: str) -> pa.Table:
     return table.append_column(KEPT[keep][0], pa.array(kept, pa.binary()))
 
 
-def leading_splitters(docs: DataFrame, buckets: int, sample: int = SAMPLE_DOCS, length: int = LENGTH, gram: int = GRAM) -> np.ndarray:
-    """Splitters of the leading eight bytes of anchors, from about ``sample`` documents chosen by a hash of the id."""
+def suffix_splitters(docs: DataFrame, buckets: int, sample: int = SAMPLE_DOCS, length: int = LENGTH, gram: int = GRAM) -> np.ndarray:
+    """Splitters: suffixes of anchors with their documents, from ``SAMPLE_EACH`` anchors of about ``sample`` documents chosen by a hash of the id."""
+    width = length + 9
 
     def lead(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = []
-            for _, part in steps(column_bytes(batch.column("text"))):
-                doc, _, where, _, _, data = anchors(part, length, gram)
+            out, ids = [], pc.fill_null(batch.column("doc_id"), NO_ID).to_numpy()
+            for a, part in steps(column_bytes(batch.column("text"))):
+                doc, _, where, begin, end, data = anchors(part, length, gram)
                 nth = np.arange(len(doc)) - np.searchsorted(doc, doc)
                 total = np.bincount(doc)[doc] if len(doc) else doc
-                chosen = where[nth % np.maximum(1, total // 64) == 0]  # an even spread over each text
-                out.append(leading(data, chosen, gram).view(np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out) if out else np.zeros(0, np.int64), pa.int64())], names=["lead"])
+                some = np.flatnonzero(nth % np.maximum(1, -(-total // SAMPLE_EACH)) == 0)  # an even spread over each text
+                start = begin[some] + nth[some] % (end[some] - begin[some] + 1)
+                _, _, turned = turned_strings(data, start, where[some] - start, np.ones(len(some), np.int64), length)
+                out += [k.ljust(width, b"\0") for k in suffix_keys(turned, ids[doc[some] + a]).tolist()]
+            yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["key"])
 
+    none = np.zeros(0, f"S{width}")
     if buckets < 2:
-        return np.zeros(0, np.uint64)
+        return none
     every = max(1, docs.count() // sample)
     chosen = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(23)), F.lit(every)) == 0)
-    found = np.sort(chosen.select("text").mapInArrow(lead, "lead long").toPandas()["lead"].to_numpy(np.int64).view(np.uint64))
-    if not len(found):
-        return np.zeros(0, np.uint64)
-    return np.unique(found[np.arange(1, buckets) * len(found) // buckets])
+    found = np.sort(np.array([bytes(k) for k in chosen.select("doc_id", "text").mapInArrow(freeing(lead), "key binary").toPandas()["key"]], none.dtype))
+    return np.unique(found[np.arange(1, buckets) * len(found) // buckets]) if len(found) else none
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, text: str = "text", doc_id: str = "doc_id", keep: str = "bytes", buckets: int | None = None) -> DataFrame:
@@ -481,19 +583,23 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, text: str = "text", do
     others = [] if keep == "digest" else [c for c in docs.columns if c not in (text, doc_id)]
     named = [F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(others)]
     rows = docs.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("text"), *named)
-    rows = rows.withColumn("home", F.pmod(F.xxhash64("doc_id"), F.lit(buckets)).cast("int"))
-    splitters = leading_splitters(rows.select("doc_id", "text"), buckets, length=length, gram=gram)
-    seeds = rows.select("text", "home").mapInArrow(lambda b: seed_rows(b, buckets, length, gram), ddl(SEEDS))
-    live = seeds.repartitionById(buckets, "bucket").mapInArrow(live_rows, ddl(LIVE))
+    # a home is a hash of the whole row, so that rows that share an id, or have none, are spread
+    whole = [c for c in rows.columns if not any(k in rows.schema[c].dataType.simpleString() for k in ("map<", "variant"))]
+    rows = rows.withColumn("home", F.pmod(F.xxhash64(*whole), F.lit(buckets)).cast("int"))
+    splitters = suffix_splitters(rows.select("doc_id", "text"), buckets, length=length, gram=gram)
+    seeds = rows.select("text", "home").mapInArrow(freeing(lambda b: seed_rows(b, buckets, length, gram)), ddl(SEEDS))
+    live = seeds.repartitionById(buckets, "bucket").mapInArrow(freeing(live_rows), ddl(LIVE))
     by_home = rows.groupBy("home")
     contexts = by_home.cogroup(live.groupBy("home")).applyInArrow(
         lambda key, left, right: context_rows(left, right, key[0].as_py(), splitters, length, gram) if len(left) else CONTEXTS.empty_table(), ddl(CONTEXTS)
     )
-    spans = contexts.repartitionById(len(splitters) + 1, "bucket").mapInArrow(lambda b: bucket_spans(b, length, gram), ddl(SPANS))
+    spans = materialise(contexts.repartitionById(len(splitters) + 1, "bucket").mapInArrow(freeing(lambda b: bucket_spans(b, splitters, length, gram)), ddl(SPANS)), "suffix-spans")
+    carried = carried_buckets(splitters, {r["bucket"] for r in spans.where("goes_on").select("bucket").collect()}, length)  # a flag for each bucket
+    spans = spans.where("home >= 0").select("home", "spans", "bucket", "open")
     counts = [T.StructField(c, T.LongType()) for c in ("n_bytes", "n_removed", "n_spans")]
     name, kind = KEPT[keep]
     schema = T.StructType([T.StructField("doc_id", T.LongType()), *rows.schema.fields[2:-1], *counts, T.StructField(name, T.BinaryType() if kind == "binary" else T.StringType())])
-    done = by_home.cogroup(spans.groupBy("home")).applyInArrow(lambda left, right: cut_rows(left, right, keep), schema)
+    done = by_home.cogroup(spans.groupBy("home")).applyInArrow(lambda left, right: cut_rows(left, right, keep, carried), schema)
     names = [free_column(docs.select(*[f"`{c}`" for c in others]) if others else docs.select(), c) for c in ("n_bytes", "n_removed", "n_spans", done.columns[-1])]
     return done.select("doc_id", *[F.col(f"c{i}").alias(c) for i, c in enumerate(others)], *[F.col(c).alias(n) for c, n in zip(done.columns[-4:], names, strict=True)])
 

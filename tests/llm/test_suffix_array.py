@@ -64,6 +64,25 @@ def test_multikey_sort_orders_like_bytes():
     assert [got[i] == got[i - 1] for i in range(1, 500)] == [bool(run[i] == run[i - 1]) for i in range(1, 500)]
 
 
+def test_runs_are_compared_across_boundaries(spark, monkeypatch):
+    """One string in most documents, and far more buckets than strings: its run is cut, and the first bucket still decides."""
+    rng = random.Random(6)
+    own = lambda n: "".join(rng.choice("cdefgh") for _ in range(n))
+    hot = own(64)
+    rows = [(i, (own(30) + (hot if i % 5 else own(64)) + own(30)).encode()) for i in range(400)]
+    keys = sa.suffix_splitters(spark.createDataFrame([(i, t.decode()) for i, t in rows], "doc_id long, text string"), 40)
+    heads = [k[:51] for k in keys.tolist()]
+    assert max(heads.count(h) for h in heads) > 2  # one string splits more than once
+    df = spark.createDataFrame([(i, t.decode()) for i, t in rows], "doc_id long, text string")
+    assert rows_of(sa.remove_repeats(df, keep="digest", buckets=40)) == brute(rows, 50)
+
+
+def test_repeated_and_missing_ids_are_spread(spark):
+    rows = [(None if i % 2 else 7, f"text number {i} " * 9) for i in range(300)]
+    found = sa.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string"), keep="digest", buckets=6)
+    assert found.count() == 300 and {r["n_removed"] for r in found.where("doc_id IS NULL").collect()} == {0}
+
+
 def test_odd_tables(odd_docs):
     found = sa.remove_repeats(odd_docs)
     got = sorted(((r["doc_id"] or -1), r["n_spans"]) for r in found.collect())
