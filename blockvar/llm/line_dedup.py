@@ -7,14 +7,17 @@ partitions. Groups that go on in the next partition are joined by comparing neig
 numbers for each. A suffix alone in its group has no repeat at that depth and is dropped, so rounds shrink quickly.
 Depths that are no power of two are put together from the levels of their binary digits.
 
-At depth ``min_lines`` the groups are the intervals of the suffix array whose longest common prefix has that many
-lines. All members but the first, in the order of documents and lines, are later copies; their chains of neighbouring
-starts are the maximal repeated runs, and those lines are deleted.
+A group of suffixes that agree in n lines is an interval of the suffix array whose longest common prefix has n lines or
+more; all members but the first, in the order of documents and lines, are later copies.
 
-With ``floor='run'`` the word floor holds for a repeated run as a whole: a line goes if it lies in some run of
-``min_lines`` lines and ``min_words`` words or more, of any length, that occurs before. Every such run is a union of
-runs that are just large enough on one side, and those have at most as many lines as the floor has words. Each is named
-by its length and the ranks of the two blocks of 2^k lines that cover it, so levels of prefix doubling suffice.
+The word floor holds for a repeated run as a whole (``floor='run'``): a line goes if it lies in some run of ``min_lines``
+lines and ``min_words`` words or more, of any length, that occurs before. Such a run, up to the maximal ones, is a union
+of runs that are just large enough on one side, and those have at most as many lines as the floor has words. Each is
+named by its length and the ranks of the two blocks of 2^k lines that cover it, so levels of prefix doubling suffice, and
+the interval that it names in the suffix array says whether it is a later copy. Chains of deleted lines are the maximal
+repeated runs, counted in ``n_runs``.
+
+With ``floor='stretch'`` every stretch of exactly ``min_lines`` lines must have the words by itself.
 
 Defined cases: a null text has no lines; lines without a word are never counted nor deleted; a null id is the smallest;
 rows equal in id and text are one document (all of them are treated alike); overlapping copies inside a document count
@@ -31,10 +34,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import SPACES, free_column, materialise, partitions, words_column
+from blockvar.llm.common import SPACES, free_column, freeing, materialise, partitions, slices, words_column
 
-#: A run is deleted from this many lines on, if so many words lie in each stretch of that many lines.
-MIN_LINES, MIN_WORDS = 2, 10
+#: A run is deleted from this many lines on, if it has so many words as a whole.
+MIN_LINES, MIN_WORDS = 1, 10
 NO_ID = -(2**63)
 RANKED = "d long, th long, i int, w long, k1 long, k2 long, part int, idx long, head long, twin boolean"
 
@@ -88,7 +91,7 @@ def rank_suffixes(rows: DataFrame) -> DataFrame:
     """
     spark = rows.sparkSession
     order = ["k1", "k2", "d", "th", "i"]
-    table = materialise(rows.repartitionByRange(partitions(spark), *order).sortWithinPartitions(*order).select("d", "th", "i", "w", "k1", "k2").mapInArrow(number_rows, RANKED), "line-ranks")
+    table = materialise(rows.repartitionByRange(partitions(spark), *order).sortWithinPartitions(*order).select("d", "th", "i", "w", "k1", "k2").mapInArrow(freeing(number_rows), RANKED), "line-ranks")
     ends = table.groupBy("part").agg(F.count("*").alias("n"), F.min(F.struct("idx", "k1", "k2")).alias("first"), F.max(F.struct("idx", "k1", "k2", "head")).alias("last")).orderBy("part").collect()  # a row for each partition
     marks, offset, last_key, last_head = [], 0, None, 0
     for e in ends:
@@ -158,7 +161,7 @@ def repeated_runs(lines: DataFrame, min_lines: int, min_words: int) -> DataFrame
 
 def rebuild(batches: Iterable[pa.RecordBatch], depth: int, keep: str) -> Iterator[pa.RecordBatch]:
     """Texts without the lines of later copies; columns body and starts are replaced."""
-    for batch in batches:
+    for batch in (part for whole in batches for part in slices(whole, "body", 4 << 20)):
         texts, starts = batch.column("body").to_pylist(), batch.column("starts").to_pylist()
         n_lines, n_removed, n_runs, kept = [], [], [], []
         for text, begin in zip(texts, starts, strict=True):
@@ -179,11 +182,11 @@ def rebuild(batches: Iterable[pa.RecordBatch], depth: int, keep: str) -> Iterato
         yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in names), *extra], names=[*names, "n_lines", "n_removed", "n_runs", "kept"])
 
 
-def remove_line_runs(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int = MIN_WORDS, text: str = "text", doc_id: str = "doc_id", keep: str = "text", floor: str = "stretch") -> DataFrame:
+def remove_line_runs(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int = MIN_WORDS, text: str = "text", doc_id: str = "doc_id", keep: str = "text", floor: str = "run") -> DataFrame:
     """doc_id, the other columns of ``docs`` (not with ``keep='digest'``), n_lines, n_removed, n_runs, kept.
 
     ``kept`` is the text that stays, or its SHA-256 in hex. Added columns take an underscore where ``docs`` has such a name.
-    ``floor`` says where ``min_words`` must lie: in each ``stretch`` of ``min_lines`` lines, or in the ``run`` as a whole.
+    ``floor`` says where ``min_words`` must lie: in the ``run`` as a whole, or in each ``stretch`` of ``min_lines`` lines.
     """
     if min_lines < 1:
         raise ValueError("min_lines must be 1 or more")
@@ -201,14 +204,14 @@ def remove_line_runs(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int
     found = rows.join(starts.hint("merge"), ["d", "th"], "left")  # merged at any size: texts move in proportion to the input
     found = found.drop("d", "th")
     fields = [f"{f.name} {f.dataType.simpleString()}" for f in found.schema if f.name not in ("body", "starts")]
-    done = found.mapInArrow(lambda b: rebuild(b, depth, keep), ", ".join([*fields, "n_lines long", "n_removed long", "n_runs long", "kept string"]))
+    done = found.mapInArrow(freeing(lambda b: rebuild(b, depth, keep)), ", ".join([*fields, "n_lines long", "n_removed long", "n_runs long", "kept string"]))
     names = [free_column(docs.select(*[f"`{c}`" for c in others]), c) for c in done.columns[-4:]]
     return done.select(F.col("id").alias("doc_id"), *[F.col(f"c{j}").alias(c) for j, c in enumerate(others)], *[F.col(c).alias(n) for c, n in zip(done.columns[-4:], names, strict=True)])
 
 
-def remove_line_runs_from(docs: DataFrame, min_lines: int = 1, min_words: int = MIN_WORDS) -> DataFrame:
+def remove_line_runs_from(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int = MIN_WORDS) -> DataFrame:
     """The columns of ``docs`` without later copies of runs that have the words as a whole, on one line or more; ``n_chars`` counted anew; documents left without a word by it go."""
-    found = remove_line_runs(docs, min_lines, min_words, floor="run")
+    found = remove_line_runs(docs, min_lines, min_words)
     removed, kept = found.columns[-3], found.columns[-1]
     new = {"text": F.col(kept), "n_chars": F.length(kept).cast("long")}
     return found.where((F.col(removed) == 0) | (F.translate(kept, SPACES, "") != "")).select(*[new.get(c, F.col(f"`{c}`")).alias(c) for c in docs.columns])
@@ -220,9 +223,11 @@ x AS (SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line,
 y AS (SELECT doc_id, line, p, translate(line, s, '') <> '' AS worded FROM x, sp),
 z AS (SELECT *, sum(CAST(worded AS INT)) OVER (PARTITION BY doc_id ORDER BY p) AS i FROM y),
 l AS (SELECT doc_id, i, line, len(list_filter(string_split_regex(line, '[\x20\x09-\x0D]+'), lambda x: x <> '')) AS w FROM z WHERE worded),
-g AS (SELECT a.doc_id, a.i, a.line || chr(10) || b.line AS pair, a.w + b.w AS w FROM l a JOIN l b ON a.doc_id = b.doc_id AND b.i = a.i + 1),
-r AS (SELECT doc_id, i, w, row_number() OVER (PARTITION BY pair ORDER BY doc_id, i) AS nth FROM g),
-gone AS (SELECT DISTINCT doc_id, i + j AS i FROM r, (VALUES (0), (1)) v(j) WHERE nth > 1 AND w >= 10),
+g AS (SELECT doc_id, i, n, array_to_string(list(line) OVER (PARTITION BY doc_id, n ORDER BY i ROWS BETWEEN CURRENT ROW AND n - 1 FOLLOWING), chr(10)) AS run,
+      sum(w) OVER (PARTITION BY doc_id, n ORDER BY i ROWS BETWEEN CURRENT ROW AND n - 1 FOLLOWING) AS words,
+      count(*) OVER (PARTITION BY doc_id, n ORDER BY i ROWS BETWEEN CURRENT ROW AND n - 1 FOLLOWING) AS have FROM l, range(1, 11) t(n)),
+r AS (SELECT doc_id, i, n, row_number() OVER (PARTITION BY n, run ORDER BY doc_id, i) AS nth FROM g WHERE words >= 10 AND have = n),
+gone AS (SELECT DISTINCT doc_id, i + j AS i FROM (SELECT doc_id, i, unnest(range(n)) AS j FROM r WHERE nth > 1)),
 m AS (SELECT z.*, worded AND gone.i IS NOT NULL AS out FROM z LEFT JOIN gone ON gone.doc_id = z.doc_id AND gone.i = z.i AND worded),
 e AS (SELECT *, CASE WHEN out AND NOT coalesce(lag(out) OVER (PARTITION BY doc_id, worded ORDER BY p), FALSE) THEN 1 ELSE 0 END AS opens FROM m)
 SELECT doc_id, CAST(count(*) FILTER (worded) AS BIGINT) AS n_lines, CAST(count(*) FILTER (out) AS BIGINT) AS n_removed,

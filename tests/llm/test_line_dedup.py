@@ -27,7 +27,7 @@ def test_equals_brute_force(spark, m):
     rng = random.Random(2)
     rows = [(i, "\n".join(rng.choice(["a", "b b", "c", "", "d d d"]) for _ in range(rng.choice([0, 1, 3, 30])))) for i in range(60)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    assert {r["doc_id"]: r["n_removed"] for r in ld.remove_line_runs(df, m, 3).collect()} == brute(rows, m, 3)
+    assert {r["doc_id"]: r["n_removed"] for r in ld.remove_line_runs(df, m, 3, floor="stretch").collect()} == brute(rows, m, 3)
 
 
 def test_query_equals_sql(spark, data, duck):
@@ -66,7 +66,7 @@ def test_whole_runs_equal_brute_force(spark, m, words):
     rng = random.Random(3)
     rows = [(i, "\n".join(rng.choice(["a", "b b", "c", "", "d d d", "e e e e e"]) for _ in range(rng.choice([0, 1, 3, 20])))) for i in range(40)]
     df = spark.createDataFrame(rows + rows[:5], "doc_id long, text string")
-    assert {r["doc_id"]: r["n_removed"] for r in ld.remove_line_runs(df, m, words, floor="run").collect()} == brute_runs(rows, m, words)
+    assert {r["doc_id"]: r["n_removed"] for r in ld.remove_line_runs(df, m, words).collect()} == brute_runs(rows, m, words)
 
 
 def test_stage_deletes_long_runs_of_short_lines(spark):
