@@ -12,17 +12,17 @@ than those named are ignored.
 from __future__ import annotations
 
 import binascii
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 import regex
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import free_column, utf8
+from blockvar.llm.common import free_column, give_back, slices, utf8
 
 WIDTH = 256
 EMBED = 8
@@ -116,7 +116,7 @@ class ByteNetwork:
         return self
 
 
-def training_fold(doc_id) -> F.Column:  # noqa: ANN001
+def training_fold(doc_id: Column) -> Column:
     """True for documents that may be learned from."""
     return F.crc32(doc_id.cast("string").cast("binary")) % 5 != 0
 
@@ -179,26 +179,31 @@ def predict_texts(net: ByteNetwork, raw: list[bytes]) -> tuple[list[str], list[f
     return langs, scores
 
 
+def predicted(net: ByteNetwork) -> Callable[[Column], Column]:
+    """The network as a column function of a text; only texts travel to Python, so other columns cost nothing."""
+    kind = pa.struct([("lang", pa.string()), ("score", pa.float64())])
+
+    def run(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for whole in texts:
+            langs, scores = [], []
+            for part in slices(pa.RecordBatch.from_arrays([whole], names=["t"]), "t", 1 << 19):
+                one, two = predict_texts(net, [x or b"" for x in pc.cast(part.column("t"), pa.binary()).to_pylist()])
+                langs += one
+                scores += two
+            yield pa.StructArray.from_arrays([pa.array(langs, pa.string()), pa.array(scores, pa.float64())], fields=list(kind))
+        give_back()
+
+    run.__annotations__ = {"texts": Iterator[pa.Array], "return": Iterator[pa.Array]}
+    return F.arrow_udf(run, "lang string, score double")
+
+
 def identify_languages(docs: DataFrame, net: ByteNetwork | None = None, text: str = "text", lang: str = "lang", doc_id: str = "doc_id") -> DataFrame:
     """Every column of ``docs`` with ``lang_pred`` and ``lang_score`` after it (renamed with underscores if taken)."""
     net = net or train_network(docs, text=text, lang=lang, doc_id=doc_id)
+    found = predicted(net)(F.col(f"`{text}`").cast("string"))
+    held = free_column(docs, "lang_found")
     pred, score = free_column(docs, "lang_pred"), free_column(docs, "lang_score")
-
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            raw = [x or b"" for x in pc.cast(batch.column(at), pa.binary()).to_pylist()]
-            a, size, langs, scores = 0, 0, [], []
-            for i, x in enumerate(raw):
-                size += len(x)
-                if size > 1 << 19 or i + 1 == len(raw):
-                    one, two = predict_texts(net, raw[a : i + 1])
-                    langs += one
-                    scores += two
-                    a, size = i + 1, 0
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(langs, pa.string()), pa.array(scores, pa.float64())], names=[*batch.schema.names, pred, score])
-
-    at = docs.columns.index(text)
-    return docs.mapInArrow(run, f"{', '.join(f'`{f.name}` {f.dataType.simpleString()}' for f in docs.schema)}, `{pred}` string, `{score}` double")
+    return docs.withColumn(held, found).select(*[f"`{c}`" for c in docs.columns], F.col(held)["lang"].alias(pred), F.col(held)["score"].alias(score))
 
 
 def held_out(doc_id: int) -> bool:
