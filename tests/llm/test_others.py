@@ -82,16 +82,98 @@ def test_deep_and_broken_pages():
     assert html_text.visible_text("<p <b>x") != "" and html_text.visible_text("<!-- open") == ""
 
 
-def test_page_query(spark, data, odd_pages):
-    import re
+MORE_PAGES = [
+    ("<table><tr><td rowspan=2>A<td>B<tr><td>C<td>D</table>", "A  B\n   C  D"),
+    ("<table><tr><td>a<td rowspan=3 colspan=2>wide<td>z<tr><td>b<td>y<tr><td>c</table>", "a  wide  z\nb" + " " * 8 + "y\nc"),
+    ("<table><form><tr><td>Hello</td></tr></form></table>", "Hello"),
+    ("<table><div>x</div><tr><td>a</table>", "x\na"),
+    ("<table>text<tr><form><td>b</form></table>", "text\nb"),
+    ("<select><option>one<option selected>two</select> <svg><text>pic</text></svg>", "two pic"),
+    ("<select multiple><option>one<option>two</select>", "one two"),
+    ("<table><tfoot><tr><td>foot<thead><tr><th>head<tbody><tr><td>body</table>", "head\nbody\nfoot"),
+    ("<div>" * 210 + "<p hidden>SECRET</p>shown<p>two</div>", "shown\ntwo"),
+    ("<div>" * 250 + "<span style='display:none'><span>SECRET</span>SECRET</span>shown", "shown"),
+    ("<table>" + "<tr><td colspan=500>x<td>y" * 2 + "</table>", "x  y\nx  y"),
+    ("before<a href='open", "before"),
+    ("<a =b c>x</a><p/>y", "x\n\ny"),
+]
+
+
+@pytest.mark.parametrize("page,text", MORE_PAGES)
+def test_tables_and_depth(page, text):
+    assert html_text.visible_text(page) == text
+
 
-    rows = {r["page_id"]: r["text"] for r in QUERIES["op6_html_text"](spark, data).collect()}
-    for r in spark.read.parquet(f"{data}/pages.parquet").collect():
-        body = re.sub(r"<script.*?</script>|<style.*?</style>|<title.*?</title>|<!--.*?-->", "", r["html"], flags=re.S)
-        import html
+@pytest.mark.parametrize("page", ["<a " + '"x" ' * 100_000, "<a " + '"x ' * 100_000 + ">tail", "<div>" * 50_000 + "x", "<table><tr>" + "<td>\u00e9" * 30_000, "<script " * 100_000, "<!-- " * 100_000, "<p hidden>" * 50_000, "<" * 200_000])
+def test_time_is_linear(page):
+    import time
+
+    began = time.time()
+    html_text.visible_text(page)
+    assert time.time() - began < 8
+
+
+def plain_words(page):
+    """Words of a page by the library's parser: another reading of what is visible, without layout."""
+    from collections import Counter
+    from html.parser import HTMLParser
+
+    class Words(HTMLParser):
+        def __init__(self):
+            super().__init__(convert_charrefs=True)
+            self.out, self.hidden, self.lists = [], [], []
+
+        def handle_starttag(self, tag, attrs):
+            a = dict(attrs)
+            if tag in html_text.VOID:
+                self.out.append("\n" if tag in ("br", "hr") else "")
+                if tag == "input" and a.get("type", "text") in ("text", "submit", "button") and not self.hidden:
+                    self.out.append(a.get("value") or "")
+                return
+            if self.hidden or html_text.unseen(tag, {k: v or "" for k, v in attrs}):
+                self.hidden.append(tag)
+                return
+            if tag in ("ul", "ol"):
+                self.lists.append([tag, int(a.get("start", 1))])
+            if tag in html_text.BLOCK:
+                self.out.append("\n")
+            if tag == "li":
+                kind, n = self.lists[-1] if self.lists else ("ul", 0)
+                self.out.append("- " if kind == "ul" else f"{n}. ")
+                if self.lists:
+                    self.lists[-1][1] += 1
+
+        def handle_endtag(self, tag):
+            if self.hidden:
+                if tag == self.hidden[-1]:
+                    self.hidden.pop()
+                return
+            if tag in ("ul", "ol") and self.lists:
+                self.lists.pop()
+            if tag in html_text.BLOCK:
+                self.out.append("\n")
+
+        def handle_data(self, data):
+            if not self.hidden:
+                self.out.append(data)
+
+    words = Words()
+    words.feed(page)
+    words.close()
+    return Counter("".join(words.out).split())
 
-        want = html.unescape(re.sub(r"<[a-zA-Z/!][^>]*>", " ", body)).split()
-        assert sorted("".join(rows[r["page_id"]].replace("- ", " ").split())) == sorted("".join(want).replace("- ", "")) or len(rows[r["page_id"]].split()) >= len(want) * 0.95
+
+def test_page_query(spark, data, odd_pages):
+    """Exactly the words that another parser finds visible, list marks included."""
+    from collections import Counter
+
+    rows = {r["page_id"]: r for r in QUERIES["op6_html_text"](spark, data).collect()}
+    pages = spark.read.parquet(f"{data}/pages.parquet").collect()
+    assert len(rows) == len(pages)
+    for r in pages:
+        got = rows[r["page_id"]]
+        assert Counter(got["text"].split()) == plain_words(r["html"] or "")
+        assert got["text_sha256"] == hashlib.sha256(got["text"].encode()).hexdigest() and got["n_chars"] == len(got["text"])
     assert html_text.text_table(odd_pages).count() == 8 and html_text.text_table(odd_pages.limit(0)).count() == 0
 
 
