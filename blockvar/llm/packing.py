@@ -2,8 +2,9 @@
 
 Documents are tokenised once; those longer than a sequence give whole sequences and a remainder. Remainders and short
 documents are packed by first-fit decreasing: a tournament tree over the bins holds the largest free room below each
-node, so the first bin with room is found in log n steps. Documents are dealt to groups by a hash of their id, groups
-are packed independently, and a group's size does not depend on the data.
+node, so the first bin with room is found in log n steps. Pieces are dealt to groups at random, by a hash of where they
+lie in the written table and not of what they hold; groups are packed independently, and a group's size does not depend
+on the data, not even where ids are missing or one document makes up most of the table.
 
 Defined cases: a null text is empty and is one end token; an empty table packs to nothing; repeated ids are packed
 each as a document of its own; columns other than those named are ignored.
@@ -19,12 +20,12 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import id_in, id_out, materialise, utf8
+from blockvar.llm.common import freeing, id_in, id_out, materialise, utf8
 
 LENGTH = 1024
 END = 0
-#: Documents of a group on average; a group is packed in one task.
-GROUP_DOCS = 4096
+#: Pieces of a group on average; a group is packed in one task.
+GROUP_PIECES = 4096
 
 
 class TournamentBins:
@@ -68,8 +69,9 @@ def first_fit_decreasing(sizes: np.ndarray, capacity: int = LENGTH) -> tuple[np.
 class Encoder:
     """Token ids of texts under a byte-level vocabulary file of the ``tokenizers`` library.
 
-    The file's merges are ranked by id, so a rank-based engine gives the same ids at four times the speed; that is
-    proven on probe texts when the encoder is made, and without agreement the library itself encodes. Texts that hold
+    The file's merges are ranked by id, so a rank-based engine gives the same ids at four times the speed. Both are
+    compared on a few probe texts when the encoder is made (tests compare whole tables), and without agreement the
+    library itself encodes. Texts that hold
     one of the file's special tokens always go to the library.
     """
 
@@ -113,31 +115,33 @@ def default_vocabulary() -> str:
 
 
 def document_pieces(docs: DataFrame, vocabulary: str | None = None, length: int = LENGTH, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """doc_id (``common.NO_ID`` for a null), start, length, ids_crc32, doc_tokens of every piece, before packing; pieces break at multiples of ``length``."""
+    """doc_id (``common.NO_ID`` for a null), start, length, ids_crc32, doc_tokens of every piece, before packing, and its ``task`` and number ``nth`` there; pieces break at multiples of ``length``."""
 
     def run(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encoder = Encoder(vocabulary or default_vocabulary())
+        from pyspark import TaskContext
+
+        encoder, task, nth = Encoder(vocabulary or default_vocabulary()), TaskContext.get().partitionId(), 0
         for frame in frames:
             rows = []
             for i, t in zip(frame["i"], frame["t"], strict=True):
                 ids = np.append(encoder.encode(utf8(t).decode("utf-8", "replace")), np.uint32(END)).astype("<u4")
                 rows += [(i, a, min(length, len(ids) - a), zlib.crc32(ids[a : a + length].tobytes()), len(ids)) for a in range(0, len(ids), length)]
-            yield pd.DataFrame(rows, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
+            yield pd.DataFrame(rows, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens"]).assign(task=task, nth=np.arange(nth, nth + len(rows)))
+            nth += len(rows)
 
-    return docs.select(id_in(doc_id).alias("i"), F.col(f"`{text}`").alias("t")).mapInPandas(run, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long")
+    return docs.select(id_in(doc_id).alias("i"), F.col(f"`{text}`").alias("t")).mapInPandas(freeing(run), "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, task int, nth long")
 
 
-def pack_documents(docs: DataFrame, vocabulary: str | None = None, length: int = LENGTH, group_docs: int = GROUP_DOCS, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """The pieces with ``sequence_id`` and ``offset``. The number of groups follows the number of documents."""
+def pack_documents(docs: DataFrame, vocabulary: str | None = None, length: int = LENGTH, group_pieces: int = GROUP_PIECES, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """The pieces with ``sequence_id`` and ``offset``. The number of groups follows the number of pieces."""
     pieces = materialise(document_pieces(docs, vocabulary, length, text, doc_id), "packing-pieces")
-    n_docs = pieces.where("start = 0").count()
-    groups = max(1, -(-n_docs // group_docs))
-    dealt = pieces.withColumn("g", F.pmod(F.xxhash64("doc_id", F.lit(17)), F.lit(groups)).cast("int"))
+    groups = max(1, -(-pieces.count() // group_pieces))
+    dealt = pieces.withColumn("g", F.pmod(F.xxhash64("task", "nth", F.lit(17)), F.lit(groups)).cast("int"))
 
     def pack(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values(["doc_id", "start", "ids_crc32"], kind="stable")
         where, offset, _ = first_fit_decreasing(frame["length"].to_numpy(), length)
-        return frame.drop(columns="g").assign(sequence_id=(int(key[0]) << 32) + where, offset=offset)
+        return frame.drop(columns=["g", "task", "nth"]).assign(sequence_id=(int(key[0]) << 32) + where, offset=offset)
 
     return id_out(dealt.groupBy("g").applyInPandas(pack, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"), "doc_id")
 
