@@ -22,4 +22,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_packing": lambda spark, sf_dir: packing.pack_documents(table(spark, sf_dir, "documents")),
 }
 
-ORACLES: dict[str, str] = {"op2_line_dedup": line_dedup.ORACLE_SQL, "op7_quality_rules": quality_rules.ORACLE_SQL}
+ORACLES: dict[str, str] = {"op2_line_dedup": line_dedup.ORACLE_SQL, "op7_quality_rules": quality_rules.ORACLE_SQL, "op9_warc": warc.ORACLE_SQL}

@@ -1,8 +1,8 @@
 """WARC archives compressed with a Zstandard dictionary.
 
 An archive starts with a skippable frame (magic ``5D 2A 4D 18``) that holds the dictionary; each record after it is one
-Zstandard frame of its own, so a reader can seek to any record. The dictionary is built from the payloads of the
-archive that it heads. Records with equal payloads of a least size are written once as ``response`` (the largest id);
+Zstandard frame of its own, so a reader can seek to any record. The dictionary is built from records of the archive that
+it heads: trained where their samples suffice, else the samples themselves; a reader tells the two apart by their magic. Records with equal payloads of a least size are written once as ``response`` (the largest id);
 the others are ``revisit`` records that name it.
 
 Defined cases: a null payload is empty; a null url is an empty target; a null id is the least and stays null; of rows with equal ids and payloads
@@ -23,11 +23,11 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import id_in, id_out, materialise, utf8
+from blockvar.llm.common import freeing, id_in, id_out, materialise, utf8
 
 SKIPPABLE_MAGIC = 0x184D2A5D
 #: Bytes of payload in an archive, of the dictionary, and of the samples that it is trained on.
-ARCHIVE_BYTES, DICT_BYTES, SAMPLE_BYTES = 8 << 20, 32 << 10, 1 << 20
+ARCHIVE_BYTES, DICT_BYTES, SAMPLE_BYTES, PIECE = 8 << 20, 32 << 10, 1 << 20, 2 << 10
 LEVEL = 3
 CRLF = b"\r\n"
 
@@ -58,26 +58,29 @@ def record_bytes(page_id: int, url: str, payload: bytes, digest: str, refers_to:
     return "\r\n".join(head).encode() + CRLF * 2 + body + CRLF * 2
 
 
-def train_dictionary(payloads: list[bytes]) -> bytes:
-    """A dictionary from an even spread of an archive's payloads; empty if there is too little to train on."""
-    total, samples, size = sum(map(len, payloads)), [], 0
-    step = max(1, total // SAMPLE_BYTES)
-    for x in payloads[::step]:
-        if x and size < SAMPLE_BYTES:
-            samples.append(x[: 64 << 10])
-            size += len(samples[-1])
-    if len(samples) < 8 or size < 4 * DICT_BYTES:
-        return b""
-    try:
-        return zstandard.train_dictionary(DICT_BYTES, samples, d=8, k=256).as_bytes()
-    except zstandard.ZstdError:
-        return b""
+def dictionary_samples(records: list[bytes]) -> list[bytes]:
+    """An even spread of the records' bytes, ``SAMPLE_BYTES`` at most: a piece of every record, or of as many as give ``PIECE`` bytes each."""
+    share = max(1, len(records) * PIECE // SAMPLE_BYTES)
+    some = records[::share]
+    size = max(PIECE, SAMPLE_BYTES // max(1, len(some)))
+    return [x[:size] for x in some]
+
+
+def build_dictionary(records: list[bytes]) -> bytes:
+    """The dictionary of an archive; never empty, since records have headers."""
+    samples = dictionary_samples(records)
+    if len(samples) >= 8 and sum(map(len, samples)) >= 4 * DICT_BYTES:
+        try:
+            return zstandard.train_dictionary(DICT_BYTES, samples, d=8, k=256).as_bytes()
+        except zstandard.ZstdError:  # too much alike to train on
+            pass
+    return b"".join(x[: max(64, DICT_BYTES // len(samples))] for x in samples)[:DICT_BYTES]
 
 
 def write_archive(records: list[tuple[bytes, bytes]], level: int = LEVEL) -> tuple[bytes, list[int]]:
     """The archive of (record, payload) pairs, and the offset of each record's frame."""
-    raw = train_dictionary([p for _, p in records])
-    packer = zstandard.ZstdCompressor(level=level, dict_data=zstandard.ZstdCompressionDict(raw) if raw else None, write_content_size=True)
+    raw = build_dictionary([r for r, _ in records])
+    packer = zstandard.ZstdCompressor(level=level, dict_data=zstandard.ZstdCompressionDict(raw), write_content_size=True)
     out, offsets = bytearray(struct.pack("<II", SKIPPABLE_MAGIC, len(raw)) + raw), []
     for record, _ in records:
         offsets.append(len(out))
@@ -96,7 +99,7 @@ def archive_dictionary(archive: bytes) -> tuple[bytes, int]:
 def read_archive(archive: bytes) -> Iterator[dict]:
     """Every record in order: header fields (lower-case names), ``body`` and ``payload`` (None for a revisit)."""
     raw, at = archive_dictionary(archive)
-    opener = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(raw) if raw else None)
+    opener = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(raw))
     while at < len(archive):
         frame = opener.decompressobj()
         record = frame.decompress(archive[at : at + (1 << 20)])
@@ -157,7 +160,7 @@ def write_archives(pages: DataFrame, least: int = 0, archive_bytes: int = ARCHIV
         if held:
             yield flush()
 
-    return materialise(mark_revisits(pages, least, **names).mapInPandas(pack, "archive_id string, records long, archive binary, offsets array<long>"), "warc-archives")
+    return materialise(mark_revisits(pages, least, **names).mapInPandas(freeing(pack), "archive_id string, records long, archive binary, offsets array<long>"), "warc-archives")
 
 
 def read_archives(archives: DataFrame) -> DataFrame:
@@ -173,7 +176,7 @@ def read_archives(archives: DataFrame) -> DataFrame:
                     rows.append((int(r["x-page-id"]), int(r["x-payload-length"]) if payload is None else len(payload), r["warc-payload-digest"].removeprefix("sha1:"), r["warc-type"], None if refers is None else int(refers)))
                 yield pd.DataFrame(rows, columns=["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"]).astype({"refers_to": "Int64"})
 
-    found = archives.select("archive").mapInPandas(unpack, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    found = archives.select("archive").mapInPandas(freeing(unpack), "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
     return id_out(found, "page_id")
 
 
@@ -193,3 +196,16 @@ def save_archives(archives: DataFrame, folder: str) -> int:
             yield pd.DataFrame({"n": [len(frame)]})
 
     return archives.select("archive_id", "archive").mapInPandas(save, "n long").agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+
+
+#: The query's rows by SQL: digests, and the page with the largest id among equal payloads. SQL has no base32, so it is spelled from the digest's bits.
+ORACLE_SQL = """
+WITH p AS (SELECT page_id, encode(coalesce(html, '')) AS body FROM pages),
+d AS (SELECT page_id, CAST(octet_length(body) AS BIGINT) AS size, sha1(body) AS hex FROM p),
+k AS (SELECT *, max(page_id) OVER (PARTITION BY hex) AS keeper FROM d),
+b AS (SELECT *, list_reduce(list_transform(range(1, 41), lambda i: right('000' || bin(('0x' || substr(hex, CAST(i AS INT), 1))::INT), 4)), lambda x, y: x || y) AS bits FROM k)
+SELECT page_id, size AS payload_bytes,
+  list_reduce(list_transform(range(0, 32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', 1 + list_sum(list_transform(range(0, 5), lambda j: CAST(substr(bits, CAST(5 * i + j + 1 AS INT), 1) AS INT) * CAST(pow(2, 4 - j) AS INT)))::INT, 1)), lambda x, y: x || y) AS payload_digest,
+  CASE WHEN keeper = page_id THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN keeper <> page_id THEN keeper END AS refers_to
+FROM b
+"""

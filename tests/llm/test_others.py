@@ -48,8 +48,28 @@ def test_unigram_path_is_the_shortest():
     assert machine.encode("z")[-1] == 0
 
 
-def test_piece_query(spark, data, odd_docs):
-    assert all(r["round_trip"] for r in QUERIES["op5_sentencepiece"](spark, data).collect())
+@pytest.mark.parametrize("rule", ["nfkc", "nmt_nfkc", "nfkc_cf", "identity"])
+@pytest.mark.parametrize("flags", [(True, True), (True, False), (False, True), (False, False)])
+def test_normaliser_equals_the_library(rule, flags):
+    import sentencepiece
+
+    prefix, squeeze = flags
+    theirs = sentencepiece.SentencePieceNormalizer(rule_name=rule, add_dummy_prefix=prefix, remove_extra_whitespaces=squeeze, escape_whitespaces=True)
+    ours = piece_transducer.Normaliser(theirs.serialized_normalizer_spec())
+    for text in ("\ufb01 x  \u2167 \u00c4\u0301 \uff21\uff22", "  lead and trail  ", "", " ", "\u3000wide\u3000", "A\tB\u200bC\r\n", "\uac00\u1100\u1161 \U0001f600", "e\u0301" * 5):
+        assert ours(text) == theirs.normalize(text), text
+
+
+def test_piece_query(spark, data, docs, odd_docs):
+    """Ids of the whole table equal the library's."""
+    import sentencepiece
+
+    theirs = sentencepiece.SentencePieceProcessor(model_file=piece_transducer.default_model())
+    texts = {r["doc_id"]: r["text"] or "" for r in docs.select("doc_id", "text").collect()}
+    for r in QUERIES["op5_sentencepiece"](spark, data).collect():
+        ids = theirs.encode(texts[r["doc_id"]])
+        assert r["round_trip"] and r["n_ids"] == len(ids) and r["ids_crc32"] == zlib.crc32(np.array(ids, "<u4").tobytes())
+        assert r["decoded_sha256"] == hashlib.sha256(theirs.decode(ids).encode()).hexdigest()
     got = {r["doc_id"]: r["text"] for r in piece_transducer.decode_pieces(piece_transducer.encode_pieces(odd_docs)).collect()}
     assert got[None] == "" and got[1] == "" and got[2**60 + 1] == "été à l'école 日本 😀\r\nx"
     assert piece_transducer.piece_table(odd_docs.limit(0)).count() == 0
@@ -254,11 +274,31 @@ def test_warc(spark, data, odd_pages):
         want = keeper.get(i, i)
         assert (got[i]["payload_bytes"], got[i]["payload_digest"]) == (len(raw), base64.b32encode(hashlib.sha1(raw).digest()).decode())
         assert (got[i]["record_type"], got[i]["refers_to"]) == (("response", None) if want == i else ("revisit", want))
-    real = QUERIES["op9_warc"](spark, data).collect()
-    assert len(real) == spark.read.parquet(f"{data}/pages.parquet").count()
     assert warc.warc_table(odd_pages).count() == 8 and warc.warc_table(odd_pages.limit(0)).count() == 0
 
 
+def test_warc_query_equals_sql(spark, data, duck, tmp_path):
+    import duckdb
+
+    columns = "page_id, payload_bytes, payload_digest, record_type, refers_to"
+    rows = lambda df: sorted(map(str, map(tuple, df.select(*columns.split(", ")).collect())))
+    sql = f"SELECT {columns} FROM ({ORACLES['op9_warc']})"
+    assert rows(QUERIES["op9_warc"](spark, data)) == sorted(map(str, duck.sql(sql).fetchall()))
+    pages = spark.createDataFrame([(i, f"u{i}", h) for i, h in enumerate(["<p>a</p>", "b", "<p>a</p>", None, "", "é" * 9, "<p>a</p>"])], "page_id long, url string, html string")
+    pages.coalesce(1).write.parquet(str(tmp_path / "pages.parquet"))
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW pages AS SELECT * FROM '{tmp_path}/pages.parquet/*.parquet'")
+    assert rows(QUERIES["op9_warc"](spark, str(tmp_path))) == sorted(map(str, con.sql(sql).fetchall()))
+
+
+@pytest.mark.parametrize("payloads", [[b""], [b"x"], [b"one page"] * 3, [b"<p>%d</p>" % i for i in range(20)], [b"y" * 300_000] * 9])
+def test_every_archive_has_a_dictionary(payloads):
+    records = [(warc.record_bytes(i, f"u{i}", p, warc.digest_of(p), None), p) for i, p in enumerate(payloads)]
+    archive, offsets = warc.write_archive(records)
+    raw, first = warc.archive_dictionary(archive)
+    assert len(raw) >= 64 and first == offsets[0] and [r["payload"] for r in warc.read_archive(archive)] == payloads
+
+
 def test_archives_have_a_dictionary_frame_and_seekable_records(tmp_path, spark):
     records = [(warc.record_bytes(i, f"u{i}", (p := f"<html><body>{'shared words of all pages ' * 20}{i}</body></html>".encode()), warc.digest_of(p), None), p) for i in range(400)]
     archive, offsets = warc.write_archive(records)
@@ -318,6 +358,15 @@ def test_packing_query(spark, data, docs, odd_docs):
     assert packing.pack_documents(odd_docs).where("start = 0").count() == 8 and packing.pack_documents(odd_docs.limit(0)).count() == 0
 
 
+def test_one_document_in_most_rows_is_spread(spark):
+    rows = spark.range(6000).selectExpr("CAST(NULL AS BIGINT) AS doc_id", "'the same few words' AS text")
+    found = packing.pack_documents(rows, group_pieces=500).collect()
+    groups = {}
+    for r in found:
+        groups[r["sequence_id"] >> 32] = groups.get(r["sequence_id"] >> 32, 0) + 1
+    assert len(found) == 6000 and len(groups) == 12 and max(groups.values()) < 700
+
+
 def test_special_tokens_are_read_as_the_library_reads_them():
     e = packing.Encoder(packing.default_vocabulary())
     for text in ("a<|endoftext|>b", "plain text", "", "é" * 50):
