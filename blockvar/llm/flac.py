@@ -1,9 +1,14 @@
-"""FLAC media columns: an encoder, a decoder that checks every frame, and signal features.
+"""FLAC media columns: an encoder, a decoder that checks every frame, PCM blocks, and signal features.
 
 Streams are native FLAC: STREAMINFO with the MD5 of the samples, a SEEKTABLE with a point for every frame, and frames
-of at most ``BLOCK`` samples. The decoder reads constant, verbatim, fixed and linear-predictor subframes, partitioned
-Rice residuals with escapes, wasted bits, and left/right/mid-side stereo, and verifies CRC-8, CRC-16 and MD5. Mono
-frames with one Rice partition are decoded many at a time, one numpy lane each; all others go bit by bit.
+of at most ``BLOCK`` samples. The encoder chooses for each frame among constant, verbatim, fixed and linear-predictor
+subframes by their size. The decoder reads all of them, partitioned Rice residuals with escapes, wasted bits, and
+left/right/mid-side stereo, and verifies CRC-8, CRC-16 and MD5. Mono frames with one Rice partition are decoded many at a
+time, one numpy lane each; all others go bit by bit. Frames are coded and decoded ``CHUNK`` bytes at a time, so a long text
+takes no more memory than its stream.
+
+Media are stored as a table; ``pcm_blocks`` writes the decoded samples as blocks with the number of their first sample,
+which ``read_samples`` seeks in.
 
 Defined cases: a null or empty text is a payload of 64 zero bytes; repeated texts give equal media; an empty table
 gives an empty result; a null id stays null; columns other than those named are ignored.
@@ -21,9 +26,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import by_bytes, id_in, id_out
+from blockvar.llm.common import by_bytes, freeing, id_in, id_out, materialise
 
 BLOCK, RATE, UNIT = 4096, 8000, 64
+#: Bytes coded at a time; order of linear predictors and bits of their weights.
+CHUNK, ORDER, PRECISION = 2 << 20, 8, 10
 #: Fixed values of the format: polynomials of the two checksums and the fixed predictors by order.
 CRC8_POLY, CRC16_POLY = 0x07, 0x8005
 FIXED = ((), (1,), (2, -1), (3, -3, 1), (4, -6, 4, -1))
@@ -104,54 +111,89 @@ def zigzag(r: np.ndarray) -> np.ndarray:
     return (r << 1) ^ (r >> 31)
 
 
-def encode_many(payloads: list[bytes]) -> list[bytes]:
-    """FLAC streams of 8-bit mono payloads; byte b is sample b - 128. All frames of all payloads are coded together."""
-    if not payloads:
-        return []
-    lens = np.fromiter(map(len, payloads), np.int64, len(payloads))
-    x = (np.frombuffer(b"".join(payloads), np.uint8) ^ np.uint8(128)).view(np.int8).astype(np.int32)
-    per = -(-lens // BLOCK)
-    owner = np.repeat(np.arange(len(lens)), per)
-    nth = np.arange(len(owner)) - np.repeat(np.cumsum(per) - per, per)
-    start = np.repeat(np.cumsum(lens) - lens, per) + nth * BLOCK
-    n = np.minimum(BLOCK, np.repeat(lens, per) - nth * BLOCK)
+def predictors(x: np.ndarray, start: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Weights of a linear predictor for each frame, as integers, and the shift that scales them: autocorrelation, then
+    the recursion over the orders, all frames at once."""
+    lags = []
+    for k in range(ORDER + 1):
+        product = x.astype(np.float64)
+        product[k:] *= x[: len(x) - k]
+        for j in range(k):
+            product[start + j] = 0
+        lags.append(np.add.reduceat(product, start))
+    r = np.array(lags)
+    weights, error = np.zeros((ORDER, len(n))), np.maximum(r[0], 1e-9)
+    for i in range(ORDER):
+        turn = (r[i + 1] - (weights[:i] * r[i:0:-1]).sum(0)) / error
+        turn = np.clip(turn, -0.9999, 0.9999)
+        weights[:i] = weights[:i] - turn * weights[:i][::-1]
+        weights[i] = turn
+        error = np.maximum(error * (1 - turn * turn), 1e-9)
+    most = np.maximum(np.abs(weights).max(0), 1e-6)
+    shift = np.clip(PRECISION - 2 - np.floor(np.log2(most)), 0, 15).astype(np.int64)
+    limit = (1 << (PRECISION - 1)) - 1
+    return np.clip(np.rint(weights * 2.0**shift), -limit, limit).astype(np.int32), shift
+
+
+def rice_cost(u: np.ndarray, start: np.ndarray, n: np.ndarray, coded: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The best of three Rice parameters around the one that the mean suggests, and the bits that it takes."""
+    mean = np.add.reduceat(u, start, dtype=np.int64) / coded
+    guess = np.clip(np.floor(np.log2(np.maximum(mean * 0.6931, 1))), 0, 13).astype(np.int64)
+    bits, param = np.full(len(n), np.iinfo(np.int64).max), guess.copy()
+    for d in (-1, 0, 1):
+        k = np.clip(guess + d, 0, 14)
+        cost = np.add.reduceat(u >> np.repeat(k.astype(np.int32), n), start, dtype=np.int64) + coded * (1 + k)
+        better = cost < bits
+        bits, param = np.where(better, cost, bits), np.where(better, k, param)
+    return bits, param
 
+
+def encode_frames(x: np.ndarray, start: np.ndarray, n: np.ndarray, nth: np.ndarray) -> list[bytes]:
+    """Frames of 8-bit samples: each has its start in ``x``, its samples (at least 16) and its number in its stream."""
     residuals, sums = [x], [np.add.reduceat(np.abs(x), start)]
     for order in range(1, 5):
         r = np.empty_like(x)
         r[1:] = np.diff(residuals[-1])
         r[0] = 0
         for k in range(order):
-            r[start + k] = 0  # warm-up samples are stored as they are; n is at least 64
+            r[start + k] = 0  # warm-up samples are stored as they are
         sums.append(np.add.reduceat(np.abs(r), start))
         # the next difference needs this order's true value at its first valid sample, which r holds
         residuals.append(r)
-    order = np.argmin(sums, 0)
+    warm = np.argmin(sums, 0)
     r = residuals[0]
     for o in range(1, 5):
-        if (order == o).any():
-            r = np.where(np.repeat(order == o, n), residuals[o], r)
+        if (warm == o).any():
+            r = np.where(np.repeat(warm == o, n), residuals[o], r)
     # differences beyond the first are taken from zeroed warm-ups, so redo their first valid samples exactly
     for o in range(2, 5):
-        f = np.flatnonzero(order == o)
+        f = np.flatnonzero(warm == o)
         for k in range(o, 2 * o):
             at = start[f] + k
             r[at] = x[at] - sum(c * x[at - 1 - j] for j, c in enumerate(FIXED[o]))
     u = zigzag(r)
     del residuals, r
     for k in range(4):
-        u[start[order > k] + k] = 0
-    coded = n - order
-    mean = np.add.reduceat(u, start) / coded
-    guess = np.clip(np.floor(np.log2(np.maximum(mean * 0.6931, 1))), 0, 13).astype(np.int64)
-    bits = np.full(len(n), np.iinfo(np.int64).max)
-    param = guess.copy()
-    for d in (-1, 0, 1):
-        k = np.clip(guess + d, 0, 14)
-        cost = np.add.reduceat(u >> np.repeat(k.astype(np.int32), n), start) + coded * (1 + k)
-        better = cost < bits
-        bits, param = np.where(better, cost, bits), np.where(better, k, param)
-    total = 8 + 8 * order + 10 + bits
+        u[start[warm > k] + k] = 0
+    coded = n - warm
+    bits, param = rice_cost(u, start, n, coded)
+    total = 8 + 8 * warm + 10 + bits
+    # linear predictors, where they take fewer bits
+    weights, shift = predictors(x, start, n)
+    guess = np.zeros(len(x), np.int32)
+    for j in range(ORDER):
+        guess[j + 1 :] += np.repeat(weights[j], n)[j + 1 :] * x[: len(x) - j - 1]
+    v = zigzag(x - (guess >> np.repeat(shift.astype(np.int32), n)))
+    for k in range(ORDER):
+        v[start + k] = 0
+    bits2, param2 = rice_cost(v, start, n, n - ORDER)
+    extra = 9 + ORDER * PRECISION
+    total2 = 8 + 8 * ORDER + extra + 10 + bits2
+    linear = total2 < total
+    u = np.where(np.repeat(linear, n), v, u)
+    warm, param, total = np.where(linear, ORDER, warm), np.where(linear, param2, param), np.where(linear, total2, total)
+    coded, extra = n - warm, np.where(linear, extra, 0)
+    del v, guess
     constant = np.maximum.reduceat(x, start) == np.minimum.reduceat(x, start)
     rice = ~constant & (total < 8 + 8 * n)
 
@@ -169,21 +211,27 @@ def encode_many(payloads: list[bytes]) -> list[bytes]:
             for j in range(width):
                 board[at + j] = (value >> (width - 1 - j)) & 1
 
-        put(base, (8 + order[f]) << 1, 8)
-        for k in range(4):
-            g = order[f] > k
+        put(base, np.where(linear[f], 31 + warm[f], 8 + warm[f]) << 1, 8)
+        for k in range(ORDER):
+            g = warm[f] > k
             put(base[g] + 8 + 8 * k, x[start[f][g] + k] & 255, 8)
-        put(base + 8 + 8 * order[f] + 6, param[f], 4)  # method 0 and partition order 0 before it
+        g = linear[f]
+        at = base[g] + 8 + 8 * ORDER
+        put(at, np.full(len(at), PRECISION - 1), 4)
+        put(at + 4, shift[f][g], 5)
+        for j in range(ORDER):
+            put(at + 9 + j * PRECISION, weights[j][f][g] & ((1 << PRECISION) - 1), PRECISION)
+        put(base + 8 + 8 * warm[f] + extra[f] + 6, param[f], 4)  # method 0 and partition order 0 before it
         mask = np.repeat(rice, n)
-        for k in range(4):
-            mask[start[order > k] + k] = False
+        for k in range(ORDER):
+            mask[start[warm > k] + k] = False
         v, kk = u[mask], np.repeat(param[f].astype(np.int32), coded[f])
         q = v >> kk
         width = q + 1 + kk
-        ends = np.cumsum(width, dtype=np.int32)  # a batch holds a few million bits
+        ends = np.cumsum(width, dtype=np.int64)
         firsts = np.cumsum(coded[f]) - coded[f]
-        shift = (base + 18 + 8 * order[f] - (ends - width)[firsts]).astype(np.int32)
-        stop = ends - width + np.repeat(shift, coded[f]) + q
+        offset = base + 18 + 8 * warm[f] + extra[f] - (ends - width)[firsts]
+        stop = ends - width + np.repeat(offset, coded[f]) + q
         board[stop] = 1
         for k in range(1, int(param[f].max()) + 1):  # the k-th lowest bit of each remainder
             on = np.flatnonzero((kk >= k) & ((v >> (k - 1)) & 1 == 1))
@@ -194,13 +242,29 @@ def encode_many(payloads: list[bytes]) -> list[bytes]:
     frames = [frame_header(int(i), int(m)) + b for i, m, b in zip(nth, n, bodies, strict=True)]
     size = np.fromiter(map(len, frames), np.int64, len(frames))
     sums16 = crc16_many(np.frombuffer(b"".join(frames), np.uint8), np.cumsum(size) - size, size)
-    out, a = [], 0
-    raw = low8.tobytes()
-    at = np.cumsum(lens) - lens
-    for d, m in enumerate(per):
-        own = [frames[i] + struct.pack(">H", sums16[i]) for i in range(a, a + m)]
-        out.append(stream_head(int(lens[d]), [len(b) for b in own], n[a : a + m].tolist(), hashlib.md5(raw[at[d] : at[d] + lens[d]]).digest()) + b"".join(own))
-        a += m
+    return [frame + struct.pack(">H", c) for frame, c in zip(frames, sums16, strict=True)]
+
+
+def encode_many(payloads: list[bytes]) -> list[bytes]:
+    """FLAC streams of 8-bit mono payloads of at least 16 bytes, in units of ``UNIT``; byte b is sample b - 128. Frames of
+    all payloads are coded together, ``CHUNK`` bytes at a time."""
+    blocks = [(d, i, p[i * BLOCK : (i + 1) * BLOCK]) for d, p in enumerate(payloads) for i in range(-(-len(p) // BLOCK))]
+    frames: list[list[bytes]] = [[] for _ in payloads]
+    a, size = 0, 0
+    for k, (_, _, raw) in enumerate(blocks):
+        size += len(raw)
+        if size >= CHUNK or k + 1 == len(blocks):
+            part = blocks[a : k + 1]
+            n = np.array([len(b) for _, _, b in part], np.int64)
+            x = (np.frombuffer(b"".join(b for _, _, b in part), np.uint8) ^ np.uint8(128)).view(np.int8).astype(np.int32)
+            for (d, _, _), frame in zip(part, encode_frames(x, np.cumsum(n) - n, n, np.array([i for _, i, _ in part])), strict=True):
+                frames[d].append(frame)
+            a, size = k + 1, 0
+    out = []
+    for p, own in zip(payloads, frames, strict=True):
+        lens = [min(BLOCK, len(p) - i * BLOCK) for i in range(len(own))]
+        md5 = hashlib.md5((np.frombuffer(p, np.uint8) ^ np.uint8(128)).tobytes()).digest()
+        out.append(stream_head(len(p), [len(b) for b in own], lens, md5) + b"".join(own))
     return out
 
 
@@ -384,77 +448,101 @@ def _lanes(words: np.ndarray, at: np.ndarray, count: np.ndarray, k: np.ndarray)
     return out, p
 
 
+def decode_chunk(frames: list[tuple[bytes, int, int]]) -> list[bytes | None]:
+    """Sample bytes of mono 8-bit frames (its bytes, its samples, where its subframe starts), every CRC-16 verified; None
+    for a frame that is to be read bit by bit."""
+    sizes = np.array([len(b) for b, _, _ in frames], np.int64)
+    at = np.cumsum(sizes) - sizes
+    buffer = np.frombuffer(b"".join(b for b, _, _ in frames) + bytes(16), np.uint8)
+    n, body, end = np.array([c for _, c, _ in frames], np.int64), at + np.array([o for _, _, o in frames], np.int64), at + sizes
+    stored = buffer[end - 2].astype(np.int64) << 8 | buffer[end - 1]
+    if (crc16_many(buffer, at, sizes - 2) != stored).any():
+        raise ValueError("a frame does not match its CRC-16")
+    out: list[bytes | None] = [None] * len(frames)
+    kind = buffer[body].astype(np.int64)
+    for i in np.flatnonzero(kind == 0):
+        out[i] = buffer[body[i] + 1 : body[i] + 2].tobytes() * int(n[i])
+    for i in np.flatnonzero(kind == 2):
+        out[i] = buffer[body[i] + 1 : body[i] + 1 + n[i]].tobytes()
+    words = np.zeros(len(buffer) - 7, np.uint64)
+    for j in range(8):
+        words |= buffer[j : len(buffer) - 7 + j].astype(np.uint64) << np.uint64(56 - 8 * j)
+
+    def take(bit: np.ndarray, width: np.ndarray | int) -> np.ndarray:
+        """Numbers of up to 57 bits from bit positions."""
+        return ((words[np.minimum(bit >> 3, len(words) - 1)] << (bit & 7).astype(np.uint64)) >> np.uint64(64) - np.asarray(width).astype(np.uint64)).astype(np.int64)
+
+    fixed, linear = (kind & 1 == 0) & (kind >= 16) & (kind <= 24), (kind & 1 == 0) & (kind >= 64)
+    warm = np.where(fixed, (kind >> 1) - 8, np.where(linear, (kind >> 1) - 31, 0))
+    place = (body + 1 + warm) * 8
+    precision, shift = np.where(linear, take(place, 4) + 1, 0), np.where(linear, take(place + 4, 5), 0)
+    first_weight = place + 9
+    place = place + np.where(linear, 9 + warm * precision, 0)
+    k = take(place + 6, 4)
+    f = np.flatnonzero((fixed | linear) & (take(place, 6) == 0) & (k < 15) & (shift < 16))
+    f = f[np.argsort(-(n[f] - warm[f]), kind="stable")]
+    if not len(f):
+        return out
+    values, stop = _lanes(words, place[f] + 10, n[f] - warm[f], k[f])
+    if (-(-stop // 8) != end[f] - 2).any():
+        raise ValueError("a frame does not end where its residual ends")
+    values = (values >> 1) ^ -(values & 1)
+    for o in np.unique(warm[f]):
+        for straight in (True, False):
+            lanes = np.flatnonzero((warm[f] == o) & (linear[f] != straight))
+            if not len(lanes):
+                continue
+            own = f[lanes]
+            head = buffer[(body[own] + 1)[None, :] + np.arange(o)[:, None]].view(np.int8).astype(np.int32) if o else np.zeros((0, len(own)), np.int32)
+            x = values[:, lanes]
+            if straight:
+                for level in range(o - 1, -1, -1):  # undo one difference at a time, from the warm-up's own differences
+                    seed = np.diff(head, level, axis=0)[0] if level else head[0]
+                    x = np.cumsum(np.concatenate([seed[None], x]), axis=0, dtype=np.int32)
+            else:
+                wide = precision[own]
+                raw = np.array([take(first_weight[own] + (o - 1 - j) * wide, wide) for j in range(o)])  # the oldest sample's weight first
+                weight = np.where(raw >> (wide - 1) > 0, raw - (1 << wide), raw).astype(np.int32)
+                x = np.concatenate([head, x])
+                count, right = n[own] - o, shift[own].astype(np.int32)
+                live = np.searchsorted(-count, -np.arange(int(count[0])), side="left")
+                for t, m in enumerate(live):
+                    x[o + t, :m] += (weight[:, :m] * x[t : t + o, :m]).sum(0, dtype=np.int32) >> right[:m]
+            low = (x & 255).astype(np.uint8)
+            for j, i in enumerate(own):
+                out[i] = low[: n[i], j].tobytes()
+    return out
+
+
 def decode_many(streams: list[bytes]) -> list[bytes]:
     """Payload bytes of 8-bit mono streams with every checksum verified; the inverse of ``encode_many``."""
-    if not streams:
-        return []
-    heads = [read_head(s) for s in streams]
-    base = np.cumsum([0, *map(len, streams)])
-    buffer = np.frombuffer(b"".join(streams) + bytes(16), np.uint8)
-    frames, slow = [], set()
+    heads, parts, slow, frames = [read_head(s) for s in streams], [[] for _ in streams], set(), []
     for d, (s, h) in enumerate(zip(streams, heads, strict=True)):
         if h["channels"] != 1 or h["bits"] != 8 or sum(p[2] for p in h["points"]) != h["n"]:
             slow.add(d)
             continue
-        for i, (sample, offset, block) in enumerate(h["points"]):
+        for i, (_, offset, block) in enumerate(h["points"]):
             at = h["first"] + offset
             end = h["first"] + h["points"][i + 1][1] if i + 1 < len(h["points"]) else len(s)
             f = read_frame_header(s, at, h)
             if f["n"] != block:
                 raise ValueError("a seek point does not match its frame")
-            frames.append((d, sample, block, base[d] + at, base[d] + f["body"], base[d] + end))
-    n_of = np.array([h["n"] for h in heads], np.int64)
-    first = np.cumsum(n_of) - n_of
-    out = np.zeros(int(n_of.sum()), np.uint8)
-    if frames:
-        doc, sample, n, at, body, end = (np.array(c, np.int64) for c in zip(*frames, strict=True))
-        stored = buffer[end - 2].astype(np.int64) << 8 | buffer[end - 1]
-        if (crc16_many(buffer, at, end - 2 - at) != stored).any():
-            raise ValueError("a frame does not match its CRC-16")
-        kind, target = buffer[body].astype(np.int64), first[doc] + sample
-        for i in np.flatnonzero(kind == 0):
-            out[target[i] : target[i] + n[i]] = buffer[body[i] + 1]
-        for i in np.flatnonzero(kind == 2):
-            out[target[i] : target[i] + n[i]] = buffer[body[i] + 1 : body[i] + 1 + n[i]]
-        order = (kind >> 1) - 8
-        fast = (kind & 1 == 0) & (order >= 0) & (order <= 4)
-        place = body + 1 + np.where(fast, order, 0)
-        coding = buffer[place].astype(np.int64) << 8 | buffer[place + 1]
-        k = coding >> 6 & 15
-        fast &= (coding >> 10 == 0) & (k < 15)
-        slow |= {int(d) for d in doc[~fast & (kind != 0) & (kind != 2)]}
-        f = np.flatnonzero(fast)
-        f = f[np.argsort(-(n[f] - order[f]), kind="stable")]
-        if len(f):
-            words = np.zeros(len(buffer) - 7, np.uint64)
-            for j in range(8):
-                words |= buffer[j : len(buffer) - 7 + j].astype(np.uint64) << np.uint64(56 - 8 * j)
-            count = n[f] - order[f]
-            values, stop = _lanes(words, place[f] * 8 + 10, count, k[f])
-            if (-(-stop // 8) != end[f] - 2).any():
-                raise ValueError("a frame does not end where its residual ends")
-            values = (values >> 1) ^ -(values & 1)
-            for o in range(5):
-                lanes = np.flatnonzero(order[f] == o)
-                if not len(lanes):
-                    continue
-                own = f[lanes]
-                warm = buffer[(body[own] + 1)[None, :] + np.arange(o)[:, None]].view(np.int8).astype(np.int32) if o else np.zeros((0, len(own)), np.int32)
-                x = values[:, lanes]
-                for level in range(o - 1, -1, -1):  # undo one difference at a time, from the warm-up's own differences
-                    seed = np.diff(warm, level, axis=0)[0] if level else warm[0]
-                    x = np.cumsum(np.concatenate([seed[None], x]), axis=0, dtype=np.int32)
-                low = (x & 255).astype(np.uint8)
-                for j, i in enumerate(own):
-                    out[target[i] : target[i] + n[i]] = low[: n[i], j]
-    for d in slow:
-        out[first[d] : first[d] + n_of[d]] = (decode_stream(streams[d])[0] & 255).astype(np.uint8)
+            frames.append((d, at, end, block, f["body"] - at))
+    a, size = 0, 0
+    for k, (_, at, end, _, _) in enumerate(frames):
+        size += end - at
+        if size >= CHUNK // 2 or k + 1 == len(frames):
+            own = frames[a : k + 1]
+            for (d, *_), raw in zip(own, decode_chunk([(streams[d][at:end], n, o) for d, at, end, n, o in own]), strict=True):
+                slow |= {d} if raw is None else set()
+                parts[d].append(raw)
+            a, size = k + 1, 0
     payloads = []
-    for d, h in enumerate(heads):
-        raw = out[first[d] : first[d] + n_of[d]]
-        if hashlib.md5(raw.tobytes()).digest() != h["md5"]:
+    for d, (s, h) in enumerate(zip(streams, heads, strict=True)):
+        raw = (decode_stream(s)[0] & 255).astype(np.uint8).tobytes() if d in slow else b"".join(parts[d])
+        if hashlib.md5(raw).digest() != h["md5"]:
             raise ValueError("the samples do not match the stream's MD5")
-        payloads.append((raw ^ 128).tobytes())
+        payloads.append((np.frombuffer(raw, np.uint8) ^ np.uint8(128)).tobytes())
     return payloads
 
 
@@ -476,8 +564,7 @@ def encode_rows(frames: Iterable[pd.DataFrame], text: str = "text") -> Iterator[
 
 def decode_rows(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """Read the stored form back and derive the digests and features from what was read."""
-    for rows in frames:
-        media = [bytes(m) for m in rows["media"]]
+    for rows, media in by_bytes(frames, "media"):
         payloads = decode_many(media)
         yield rows.drop(columns=["media"]).assign(
             payload_bytes=[len(p) for p in payloads],
@@ -489,24 +576,56 @@ def decode_rows(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         )
 
 
+def block_rows(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """One row for each block of decoded samples."""
+    for rows, media in by_bytes(frames, "media"):
+        out = []
+        for i, payload in zip(rows["doc_id"], decode_many(media), strict=True):
+            for a in range(0, len(payload), BLOCK):
+                pcm = payload[a : a + BLOCK]
+                out.append((i, a // BLOCK, a, len(pcm), pcm, zlib.crc32(pcm)))
+        yield pd.DataFrame(out, columns=["doc_id", "block", "first_sample", "samples", "pcm", "crc32"])
+
+
 DIGESTS = "n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
 
 def encode_media(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """doc_id, n_bytes, media (a FLAC stream)."""
     rows = docs.select(id_in(doc_id).alias("doc_id"), F.col(f"`{text}`").alias("text"))
-    return id_out(rows.mapInPandas(encode_rows, "doc_id long, n_bytes long, media binary"), "doc_id")
+    return id_out(rows.mapInPandas(freeing(encode_rows), "doc_id long, n_bytes long, media binary"), "doc_id")
 
 
 def decode_media(media: DataFrame) -> DataFrame:
     """doc_id and what was read back from stored streams."""
-    return id_out(media.select(id_in("doc_id").alias("doc_id"), "n_bytes", "media").mapInPandas(decode_rows, f"doc_id long, {DIGESTS}"), "doc_id")
+    return id_out(media.select(id_in("doc_id").alias("doc_id"), "n_bytes", "media").mapInPandas(freeing(decode_rows), f"doc_id long, {DIGESTS}"), "doc_id")
+
+
+def pcm_blocks(media: DataFrame) -> DataFrame:
+    """doc_id, block, first_sample, samples, pcm (unsigned 8-bit), crc32: the decoded samples of stored streams in blocks."""
+    rows = media.select(id_in("doc_id").alias("doc_id"), "media")
+    return id_out(rows.mapInPandas(freeing(block_rows), "doc_id long, block long, first_sample long, samples long, pcm binary, crc32 long"), "doc_id")
+
+
+def read_samples(blocks: DataFrame, first: int, count: int) -> DataFrame:
+    """doc_id, pcm: ``count`` samples of every medium from sample ``first`` on (fewer where it ends). Only blocks that hold some are read: written blocks are pruned by their offsets."""
+    inside = blocks.where((F.col("first_sample") < first + count) & (F.col("first_sample") + F.col("samples") > first) & (F.col("first_sample") > first - BLOCK))
+    low = F.greatest(F.lit(first) - F.col("first_sample"), F.lit(0))
+    high = F.least(F.lit(first + count) - F.col("first_sample"), F.col("samples"))
+    cut = inside.select("doc_id", F.struct("first_sample", F.substring("pcm", (low + 1).cast("int"), (high - low).cast("int")).alias("pcm")).alias("part"))
+    joined = F.aggregate(F.array_sort(F.collect_list("part")), F.lit(b""), lambda a, p: F.concat(a, p["pcm"]))
+    return cut.groupBy("doc_id").agg(joined.alias("pcm"))
 
 
 def media_table(docs: DataFrame) -> DataFrame:
-    """Both directions in one pass, so that the media need not be stored to be checked."""
+    """Media are written to the shared folder, and the digests are derived from what is read back."""
+    return decode_media(materialise(encode_media(docs), "flac-media"))
 
-    def both(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        return decode_rows(encode_rows(frames))
 
-    return id_out(docs.select(id_in("doc_id").alias("doc_id"), "text").mapInPandas(both, f"doc_id long, {DIGESTS}"), "doc_id")
+#: The query's rows by SQL, but for the stored form, the feature and the last 64 bytes' CRC.
+ORACLE_COLUMNS = "doc_id, n_bytes, payload_bytes, payload_sha256"
+ORACLE_SQL = """
+SELECT doc_id, CAST(n AS BIGINT) AS n_bytes, CAST(greatest(64, (n + 63) // 64 * 64) AS BIGINT) AS payload_bytes,
+  sha256(encode(t) || unhex(repeat('00', CAST(greatest(64, (n + 63) // 64 * 64) - n AS INT)))) AS payload_sha256
+FROM (SELECT doc_id, coalesce(text, '') AS t, octet_length(encode(coalesce(text, ''))) AS n FROM documents)
+"""

@@ -107,14 +107,53 @@ def test_damage_is_found():
             flac.decode_many([bytes(bad)])
 
 
-def test_query(spark, data):
+def test_the_encoder_takes_linear_predictors_where_they_are_smaller():
+    kinds = set()
+    for m in flac.encode_many(payloads()):
+        head = flac.read_head(m)
+        for _, offset, _ in head["points"]:
+            kinds.add(m[flac.read_frame_header(m, head["first"] + offset, head)["body"]] >> 1)
+    assert {0, 1, 31 + flac.ORDER} <= kinds and kinds & set(range(8, 13))
+
+
+def test_streams_do_not_depend_on_what_they_are_coded_with(monkeypatch):
+    alone = [flac.encode_many([p])[0] for p in payloads()]
+    assert flac.encode_many(payloads()) == alone
+    monkeypatch.setattr(flac, "CHUNK", 5000)
+    assert flac.encode_many(payloads()) == alone and flac.decode_many(alone) == payloads()
+
+
+def test_pcm_blocks_are_seekable(spark, odd_docs, tmp_path):
+    media = flac.encode_media(odd_docs)
+    flac.pcm_blocks(media).write.parquet(str(tmp_path / "pcm"))
+    blocks = spark.read.parquet(str(tmp_path / "pcm"))
+    want = {r["doc_id"]: flac.padded((r["text"] or "").encode()) for r in odd_docs.select("doc_id", "text").collect()}
+    for r in blocks.collect():
+        assert r["first_sample"] == r["block"] * flac.BLOCK and bytes(r["pcm"]) == want[r["doc_id"]][r["first_sample"] : r["first_sample"] + r["samples"]] and r["crc32"] == zlib.crc32(r["pcm"])
+    some = flac.read_samples(blocks.where("doc_id <> 3 OR doc_id IS NULL"), 20, 90)
+    assert {r["doc_id"]: bytes(r["pcm"]) for r in some.collect()} == {i: t[20:110] for i, t in want.items() if i != 3}
+    far = flac.read_samples(blocks.where("doc_id = 3").dropDuplicates(["block"]), 8000, 9000)
+    assert "first_sample" in far._jdf.queryExecution().toString().split("PushedFilters")[1]
+    assert bytes(far.first()["pcm"]) == want[3][8000:17000]
+
+
+def plain_feature(p):
+    x = [b - 128 for b in p]
+    return f"samples={len(x)};peak={max(map(abs, x))};energy={sum(v * v for v in x)};crossings={sum((a < 0) != (b < 0) for a, b in zip(x, x[1:], strict=False))}"
+
+
+def test_query(spark, data, duck):
     got = {r["doc_id"]: r for r in QUERIES["op4_flac"](spark, data).collect()}
     docs = spark.read.parquet(f"{data}/documents.parquet").select("doc_id", "text").collect()
     assert len(got) == len(docs)
     for r in docs:
         raw = (r["text"] or "").encode()
         p, g = flac.padded(raw), got[r["doc_id"]]
+        media = flac.encode_many([p])[0]
         assert (g["n_bytes"], g["payload_bytes"], g["payload_sha256"], g["tail_crc32"]) == (len(raw), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-64:]))
+        assert (g["media_bytes"], g["media_sha256"], g["feature"]) == (len(media), hashlib.sha256(media).hexdigest(), plain_feature(p))
+    columns = flac.ORACLE_COLUMNS.split(", ")
+    assert sorted(duck.sql(flac.ORACLE_SQL).fetchall()) == sorted(tuple(g[c] for c in columns) for g in got.values())
 
 
 def test_odd_tables(odd_docs):
