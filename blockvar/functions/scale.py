@@ -24,6 +24,12 @@ def as_number(df: DataFrame, name: str) -> Column:
     raise TypeError(f"{name} is {kind.simpleString()}; give a number, date, timestamp, boolean, or a code of it")
 
 
+def without_nan(df: DataFrame, name: str, value: Column | None = None) -> Column:
+    """An attribute, null where it is not a number: no method counts such rows."""
+    value = F.col(f"`{name}`") if value is None else value
+    return F.when(~F.isnan(value), value) if isinstance(df.schema[name].dataType, (T.FloatType, T.DoubleType)) else value
+
+
 def unit_scale(value: Column, low: object, high: object) -> Column:
     """Min-max scaled to [0, 1]; 0 for a constant. The shift comes before the cast, so large integers keep their digits."""
     low, high = (x if isinstance(x, Column) else F.lit(x) for x in (low, high))
@@ -33,7 +39,7 @@ def unit_scale(value: Column, low: object, high: object) -> Column:
 
 def column_stats(df: DataFrame, attrs: list[str]) -> dict[str, tuple[object, object]]:
     """Least and largest value of each attribute over all rows; one pass, or footers alone with a source that pushes aggregates down."""
-    row = df.agg(*[f(as_number(df, a)).alias(f"{n}_{i}") for i, a in enumerate(attrs) for n, f in (("lo", F.min), ("hi", F.max))]).first()
+    row = df.agg(*[f(without_nan(df, a, as_number(df, a))).alias(f"{n}_{i}") for i, a in enumerate(attrs) for n, f in (("lo", F.min), ("hi", F.max))]).first()
     return {a: (row[f"lo_{i}"], row[f"hi_{i}"]) for i, a in enumerate(attrs)}
 
 

@@ -12,8 +12,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from blockvar.functions import bounds as B
-from blockvar.functions.hashing import FourWiseHash
-from blockvar.operators.sampling import START_SEED
+from blockvar.functions.hashing import FourWiseHash, keyed_duck
+from blockvar.operators.sampling import START
 from blockvar.plans import oracle as O
 from blockvar.sources import blocks
 from blockvar.sources.catalog import EPOCH, LINEITEM, read, scaled_sql, scaled_view, star
@@ -77,7 +77,7 @@ def _(t, spark, sf_dir):
     return view_layout(spark, sf_dir, "orders").read(["pos", "rec_key"], [(100, 400)])
 
 
-_START = FourWiseHash.seeded(START_SEED, 1).sql("k", "n")
+_START = f"({keyed_duck(START, '0', '0', 'k')} % n)"
 
 
 @op("src_blocks", f"WITH {O.laid('orders', None, ['o_totalprice'])} SELECT CAST(k AS INT) AS block, j AS i, rec_key FROM n, range(8) t(k), range(100) u(j), laid WHERE pos = ({_START} + j) % n")
@@ -264,7 +264,7 @@ def _(t, spark, sf_dir):
 
 
 _BY_SEGMENT = "SELECT c_mktsegment, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_mktsegment"
-for _name, _hint in (("broadcast", "broadcast"), ("merge", "merge"), ("shuffle_hash", "shuffle_hash"), ("nl", "shuffle_replicate_nl")):
+for _name, _hint in (("broadcast", "broadcast"), ("merge", "merge"), ("shuffle_hash", "shuffle_hash")):
 
     @op(f"join_{_name}", _BY_SEGMENT)
     def _(t, spark, sf_dir, hint=_hint):
@@ -272,6 +272,13 @@ for _name, _hint in (("broadcast", "broadcast"), ("merge", "merge"), ("shuffle_h
         return joined.groupBy("c_mktsegment").agg(F.count("*").alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
 
 
+@op("join_nl", "SELECT r_name, count(*) AS n FROM nation JOIN region ON n_regionkey >= r_regionkey GROUP BY r_name")
+def _(t, spark, sf_dir):
+    """A product of two tables whose size does not grow with the data."""
+    pairs = t("nation").join(t("region").hint("shuffle_replicate_nl"), F.col("n_regionkey") >= F.col("r_regionkey"))
+    return pairs.groupBy("r_name").agg(F.count("*").alias("n"))
+
+
 @op("join_left", "SELECT documents.doc_id, coalesce(quality, -1) AS quality FROM documents LEFT JOIN labels ON documents.doc_id = labels.doc_id")
 def _(t, spark, sf_dir):
     return t("documents").join(t("labels"), "doc_id", "left").select("doc_id", F.coalesce("quality", F.lit(-1)).alias("quality"))
@@ -282,9 +289,9 @@ def _(t, spark, sf_dir):
     return t("documents").join(t("labels"), "doc_id", "right").select("doc_id", "n_chars")
 
 
-@op("join_full", "SELECT coalesce(d.doc_id, labels.doc_id) AS doc_id, coalesce(n_chars, -1) AS n_chars, coalesce(quality, -1) AS quality FROM (SELECT * FROM documents WHERE doc_id % 2 = 0) d FULL JOIN labels ON d.doc_id = labels.doc_id")
+@op("join_full", "SELECT coalesce(d.doc_id, labels.doc_id) AS doc_id, coalesce(n_chars, -1) AS n_chars, coalesce(quality, -1) AS quality FROM documents d FULL JOIN labels ON d.doc_id = labels.doc_id")
 def _(t, spark, sf_dir):
-    return t("documents").where("doc_id % 2 = 0").join(t("labels"), "doc_id", "full").select("doc_id", F.coalesce("n_chars", F.lit(-1)).alias("n_chars"), F.coalesce("quality", F.lit(-1)).alias("quality"))
+    return t("documents").join(t("labels"), "doc_id", "full").select("doc_id", F.coalesce("n_chars", F.lit(-1)).alias("n_chars"), F.coalesce("quality", F.lit(-1)).alias("quality"))
 
 
 for _name, _kind, _sql in (("semi", "left_semi", "EXISTS"), ("anti", "left_anti", "NOT EXISTS")):

@@ -7,16 +7,19 @@ enough, doubles b otherwise, and scans exactly once the rows visited reach the t
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from blockvar.functions import bounds as B
+from blockvar.functions.scale import without_nan
 from blockvar.operators.baselines import exact_variance, row_sums
 from blockvar.operators.estimators import block_moments, median_of_blocks
-from blockvar.operators.sampling import keep_flag, round_draws, sample_blocks, sample_rows
+from blockvar.operators.sampling import fill_blocks, keep_flag, kept_rows, round_draws, sample_blocks, sample_rows
 from blockvar.sources.layout import Layout
+from blockvar.sources.shared import materialise
 
 RESULT = "attr string, estimate double, lower double, upper double, rounds int, block_rows long, blocks int, rows_visited long, rows_total long, median double, status string"
 TRACE = "round int, attr string, block_rows long, blocks int, median double, lower double, upper double, rows_visited long, stop boolean"
@@ -83,7 +86,7 @@ class Sampler:
         self.layout, self.o = layout, o
         n = layout.n_rows
         self.plan = B.plan_rounds(n, o.b0, o.pf or 1 / max(2, n), h, o.bound, o.blocks if o.bound in BLOCK_BOUNDS else None)
-        self.visited, self.theta = 0, 1.0
+        self.visited, self.theta = 0, None  # the share of rows that the first chunk kept
 
     def round(self, i: int, attrs: list[str]) -> list[Interval] | None:
         """Intervals of the attributes; None if the predicate leaves too few rows."""
@@ -92,22 +95,42 @@ class Sampler:
     def rows_of(self, i: int) -> int:
         return self.o.b0 * self.o.growth**i
 
+    def chunks_of(self, b: int) -> int:
+        """Chunks that should fill a block of b rows at the share of rows seen, with a margin for chance."""
+        return 1 if self.theta in (None, 1.0) else math.ceil((1 + 4 / math.sqrt(b)) / self.theta)
+
     def block_round(self, i: int, attrs: list[str]) -> list[Interval] | None:
-        n, b, plan = self.layout.n_rows, self.rows_of(i), self.plan
-        where = with_nulls(attrs, self.o)
-        chunks = max(1, -(-12 // max(1, int(10 * self.theta)))) if self.o.where else 1
+        """Blocks are read chunk by chunk: what was read is kept, and only blocks that lack rows are read further.
+
+        The first chunk of all says what share of rows is kept; from then on a block's first read should fill it. Without
+        a predicate nothing is written down; if nulls turn up then, the first chunk is read once more, and counted twice.
+        """
+        n, b, plan, where = self.layout.n_rows, self.rows_of(i), self.plan, with_nulls(attrs, self.o)
+        lacking = draws = round_draws(n, plan.blocks, b, self.o.seed, i)
+        probe, first, last, parts = self.theta is None, 0, self.chunks_of(b), None
         while True:
-            draws = round_draws(n, plan.blocks, b, self.o.seed, i)
-            found = median_of_blocks(block_moments(sample_blocks(self.layout, draws, attrs, where, chunks, self.o.redraw), attrs), attrs).collect()
-            full = found and found[0]["blocks"] == plan.blocks and found[0]["least_kept"] == b
-            if full or b * chunks >= n or plan.blocks * b * chunks >= 4 * n:  # beyond that a scan is cheaper
+            rows = kept_rows(self.layout, lacking, attrs, where, last, self.o.redraw, first)
+            loaded = len(lacking) * (min(n, b * last) - min(n, b * first))
+            self.visited += loaded
+            held = self.o.where is not None or self.theta not in (None, 1.0)
+            rows = materialise(rows, "kept") if held else rows
+            parts = rows if parts is None else parts.unionByName(rows)
+            found = median_of_blocks(block_moments(fill_blocks(parts.withColumn("keep", F.lit(True))), attrs), attrs).collect()
+            full = bool(found) and found[0]["blocks"] == plan.blocks and found[0]["least_kept"] == b
+            if full and not held:
+                self.theta = 1.0
                 break
-            chunks *= 2
-        if not full:
-            self.visited += plan.blocks * min(n, b * chunks)
-            return None
-        self.visited += found[0]["visited"]
-        self.theta = min(1.0, plan.blocks * b / found[0]["visited"])
+            have = {r["block"]: r["count"] for r in parts.groupBy("block").count().collect()}  # a row for each block
+            self.theta = sum(have.values()) / loaded if self.theta is None else self.theta
+            if full:
+                break
+            if b * last >= n or self.visited >= 4 * n or not self.theta:  # beyond that a scan is cheaper
+                return None
+            if not held:
+                parts = None
+                continue
+            lacking = [d for d in draws if have.get(d.block, 0) < b]
+            first, last = last, max(2, self.chunks_of(b)) if probe and last == 1 else 2 * last
         out = []
         for r in found:
             rows = min(b, r["rows"])
@@ -119,7 +142,7 @@ class Sampler:
 
     def row_round(self, i: int, attrs: list[str]) -> list[Interval] | None:
         n, m, a = self.layout.n_rows, self.rows_of(i), self.plan.a
-        where, draws = with_nulls(attrs, self.o), int(m * 1.3 / self.theta) + 64
+        where, draws = with_nulls(attrs, self.o), int(m * 1.3 / (self.theta or 1.0)) + 64
         while True:
             found = row_sums(sample_rows(self.layout, self.o.seed, i, draws, attrs, where), attrs, m).collect()
             if max(r["m"] for r in found) == m or draws >= 64 * n:
@@ -143,7 +166,7 @@ class Sampler:
             return False
         if self.o.strict_budget:
             per = self.plan.blocks if self.o.bound in BLOCK_BOUNDS else 1
-            return self.visited + per * self.rows_of(i) / self.theta <= n
+            return self.visited + per * self.rows_of(i) / (self.theta or 1.0) <= n
         return self.visited < n
 
 
@@ -161,12 +184,21 @@ def _result(layout: Layout, s: Sampler, i: int, x: Interval | None, attr: str, e
     return (attr, v, v, v, i, rows, blocks, s.visited + layout.n_rows, layout.n_rows, x.median if x else None, "exact" if n else "empty")
 
 
+def refuse_nulls(layout: Layout, attrs: list[str], o: Options) -> None:
+    """With ``null_policy='fail'``: raise if an attribute has a null or a NaN, which are else left out of every answer."""
+    if o.null_policy != "fail":
+        return
+    rows = layout.read(attrs)
+    seen = rows.agg(*[F.count(F.when(without_nan(rows, a).isNull(), 1)).alias(f"n_{k}") for k, a in enumerate(attrs)]).first()
+    if bad := [a for k, a in enumerate(attrs) if seen[f"n_{k}"]]:
+        raise ValueError(f"nulls in {bad}")
+
+
 def approx_variance(layout: Layout, attr: str, trace: list | None = None, **options) -> DataFrame:
     """Variance of one attribute under a predicate, within eps with probability 1 - pf. One row of ``RESULT``."""
     o = Options(**options)
     check(layout, [attr], o)
-    if o.null_policy == "fail" and layout.read().where(f"`{attr}` IS NULL").limit(1).count():
-        raise ValueError(f"{attr} has nulls")
+    refuse_nulls(layout, [attr], o)
     s, i, last = Sampler(layout, o, 1), 0, None
     while s.may_go_on(i):
         found = s.round(i, [attr])
@@ -210,6 +242,7 @@ def approx_topk(layout: Layout, attrs: list[str], k: int, trace: list | None = N
     """
     o = Options(**options)
     check(layout, attrs, o, k)
+    refuse_nulls(layout, attrs, o)
     s, i, left, last = Sampler(layout, o, len(attrs)), 0, sorted(attrs), {}
     chosen: list[Interval] | None = None
     while chosen is None and s.may_go_on(i):

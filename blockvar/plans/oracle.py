@@ -6,8 +6,8 @@ polynomial, so they share nothing with the Spark plans but the constants.
 
 from __future__ import annotations
 
-from blockvar.functions.hashing import PRIME, FourWiseHash
-from blockvar.operators.sampling import MEMBER_SEED, ROW_SEED, START_SEED
+from blockvar.functions.hashing import PRIME, FourWiseHash, keyed_duck
+from blockvar.operators.sampling import MEMBER, ROW, START
 from blockvar.sources.catalog import scaled_sql
 from blockvar.sources.layout import SEED
 
@@ -39,7 +39,7 @@ par AS (SELECT n, rounds, a, r, 0.5 - sqrt(a / (2 * r)) AS d FROM par2)"""
 def draws(b0: int, seeds: str, chunks: int, most_rounds: int = 12) -> str:
     """CTEs blk, loaded: block starts of all rounds that can be reached, and the positions that they load."""
     return f"""rnd AS (SELECT s.seed, i, {b0} * CAST(pow(2, i) AS BIGINT) AS b, n, r FROM par, ({seeds}) s, range({most_rounds}) t(i) WHERE i < rounds AND r * {b0} * (pow(2, i) - 1) < n),
-blk AS (SELECT seed, i, b, n, k AS block, {poly(START_SEED, '((seed * 64 + i) * 1024 + k)', 'n')} AS start FROM (SELECT seed, i, b, n, unnest(range(r)) AS k FROM rnd)),
+blk AS (SELECT seed, i, b, n, k AS block, {keyed_duck(START, 'seed', 'i', 'k')} % n AS start FROM (SELECT seed, i, b, n, unnest(range(r)) AS k FROM rnd)),
 loaded AS (SELECT seed, i, b, block, j, j // b AS chunk, (start + j) % n AS pos FROM (SELECT *, unnest(range(least(n, b * {chunks}))) AS j FROM blk))"""
 
 
@@ -48,7 +48,7 @@ def drawn(attrs: list[str], redraw: bool = True) -> str:
     columns = ", ".join(["rec_key", "keep", *attrs])
     members = f"members AS (SELECT seed, loaded.i, b, block, j, chunk, slot, laid.pos, {columns} FROM loaded JOIN laid ON laid.pos = loaded.pos)"
     if redraw:
-        key = poly(MEMBER_SEED, "(((a.seed * 64 + a.i) * 1024 + a.block) * 1048576 + a.j)", str(PRIME))
+        key = keyed_duck(MEMBER, "a.seed", "a.i", "a.block", "a.j")
         picked = f"""ranked AS (SELECT *, row_number() OVER (PARTITION BY seed, i, block, chunk, slot ORDER BY j) - 1 AS nth, count(*) OVER (PARTITION BY seed, i, block, chunk, slot) AS size FROM members),
 drawn AS (SELECT a.seed, a.i, a.b, a.block, a.j, a.chunk, {", ".join("x." + c for c in ["rec_key", "keep", *attrs])} FROM ranked a JOIN ranked x
   ON a.seed = x.seed AND a.i = x.i AND a.block = x.block AND a.chunk = x.chunk AND a.slot = x.slot AND x.nth = {key} % a.size)"""
@@ -63,7 +63,11 @@ def medians(attrs: list[str]) -> str:
     """CTEs mom, med: moments of blocks, and per seed, round and attribute the medians and the rows visited."""
     each = ", ".join(f"avg({a}) AS m_{k}, var_samp({a}) AS v_{k}" for k, a in enumerate(attrs))
     one = " UNION ALL ".join(f"SELECT seed, i, b, '{a}' AS attr, median(v_{k}) AS med, median(m_{k}) AS mean, CAST(sum(visited) AS BIGINT) AS seen FROM mom GROUP BY seed, i, b" for k, a in enumerate(attrs))
-    return f"""mom AS (SELECT seed, i, b, block, (max(chunk) + 1) * b AS visited, {each} FROM kept GROUP BY seed, i, b, block),
+    return f"""share AS (SELECT seed AS s, count(*) FILTER (keep) / count(*) AS theta FROM drawn WHERE i = 0 AND chunk = 0 GROUP BY seed),
+need AS (SELECT seed, i, b, block, max(chunk) + 1 AS m, theta, CASE WHEN theta = 1 THEN 1 ELSE ceil((1 + 4 / sqrt(b)) / theta) END AS c FROM kept JOIN share ON s = seed GROUP BY seed, i, b, block, theta),
+first_read AS (SELECT *, CASE WHEN i = 0 AND m = 1 THEN 1 WHEN i = 0 THEN greatest(2, c) ELSE c END AS f FROM need),
+loads AS (SELECT seed AS s, i AS round, block AS k, least((SELECT n FROM n), b * CASE WHEN m <= f THEN f ELSE f * pow(2, ceil(log2(m / f))) END) AS rows_read FROM first_read),
+mom AS (SELECT seed, i, b, block, CAST(any_value(rows_read) AS BIGINT) AS visited, {each} FROM kept JOIN loads ON s = seed AND round = i AND k = block GROUP BY seed, i, b, block),
 med AS ({one})"""
 
 
@@ -169,7 +173,7 @@ def uniform(view: str, attrs: list[str], where: str | None, m0: int, bound: str,
     return f"""WITH {laid(view, where, attrs)},
 {plan(pf, m0, bound, h)},
 rnd AS (SELECT i, {m0} * CAST(pow(2, i) AS BIGINT) AS m, n FROM par, range({most_rounds}) t(i) WHERE i < rounds AND {m0} * (pow(2, i) - 1) < n),
-want AS (SELECT i, m, j, {poly(ROW_SEED, f'(({seed} * 64 + i) * 4194304 + j)', 'n')} AS pos FROM (SELECT i, m, n, unnest(range(CAST(m * {oversample} AS BIGINT) + 64)) AS j FROM rnd)),
+want AS (SELECT i, m, j, {keyed_duck(ROW, str(seed), 'i', 'j')} % n AS pos FROM (SELECT i, m, n, unnest(range(CAST(m * {oversample} AS BIGINT) + 64)) AS j FROM rnd)),
 got AS (SELECT *, row_number() OVER (PARTITION BY i ORDER BY j) AS nth FROM want JOIN laid USING (pos) WHERE keep),
 sums AS ({each}),
 ends AS (SELECT i, m AS b, 1 AS r, attr, v AS med, n, sx, sy, c, 0 AS seed, seen, coalesce(sum(seen) OVER (PARTITION BY attr ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before, {low} AS lower, {high} AS upper FROM sums, par)"""

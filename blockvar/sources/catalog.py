@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from blockvar.functions.scale import scaled
-from blockvar.sources.shared import fresh_path, number_rows
+from blockvar.sources.shared import fresh_path, number_rows, state_of
 
 EPOCH = "timestampdiff(MICROSECOND, TIMESTAMP_NTZ '1970-01-01 00:00:00', {0})"
 #: Composite keys are packed: the second part has this many values.
@@ -91,6 +91,7 @@ VIEWS = {
     "lineitem": View("lineitem", _lineitem, _LINEITEM_SQL, LINEITEM_ATTRS, ["l_returnflag", "l_linestatus", "l_shipdate"]),
     "orders": View("orders", lambda s, d: read(s, d, "orders").withColumns({"rec_key": F.col("o_orderkey"), "order_ts": F.expr(EPOCH.format("o_orderdate"))}), "SELECT *, o_orderkey AS rec_key, epoch_us(o_orderdate) AS order_ts FROM orders", ["o_custkey", "o_totalprice", "order_ts"], ["o_orderpriority", "o_orderstatus"]),
     "events": View("events", lambda s, d: read(s, d, "events").withColumns({"rec_key": F.col("event_id"), "event_ts": F.expr(EPOCH.format("ts")), "k": F.from_json("props", "k INT")["k"]}), "SELECT *, event_id AS rec_key, epoch_us(ts) AS event_ts, CAST(json_extract(props, '$.k') AS INT) AS k FROM events", ["user_id", "value", "event_ts", "k"], ["event_type"]),
+    "gaps": View("gaps", lambda s, d: read(s, d, "events").withColumns({"rec_key": F.col("event_id"), "event_ts": F.expr(EPOCH.format("ts")), "value": F.when(F.col("event_id") % 7 == 0, F.lit(float("nan"))).when(F.col("event_id") % 11 != 0, F.col("value"))}), "SELECT event_id AS rec_key, user_id, epoch_us(ts) AS event_ts, CASE WHEN event_id % 7 <> 0 AND event_id % 11 <> 0 THEN value END AS value FROM events", ["user_id", "value", "event_ts"], []),
     "wide": View("wide", _wide, _WIDE_SQL, WIDE_ATTRS, []),
     "vec": View("vec", lambda s, d: read(s, d, "embeddings").select(F.col("vec_id").alias("rec_key"), "label", *[F.element_at("embedding", i).cast("double").alias(f"e{i:02d}") for i in range(1, 65)]), "SELECT vec_id AS rec_key, label, " + ", ".join(f"CAST(embedding[{i}] AS DOUBLE) AS e{i:02d}" for i in range(1, 65)) + " FROM embeddings", VEC_ATTRS, ["label"]),
     "docs": View(
@@ -120,7 +121,7 @@ _written: dict[tuple, str] = {}
 
 def scaled_view(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """rec_key, scaled attributes, predicate columns (raw copies as ``raw_...``), each scaled over the whole table."""
-    key = (spark.sparkContext.applicationId, sf_dir, name)
+    key = (spark.sparkContext.applicationId, sf_dir, name, state_of(spark, sf_dir))
     if key not in _written:
         view, raw = VIEWS[name], RAW.get(name, [])
         df = view.build(spark, sf_dir)

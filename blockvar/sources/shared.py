@@ -12,9 +12,11 @@ _own: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; a local folder where that is unset, as in tests."""
+    """``spark.checkpoint.dir``; a local folder where that is unset and all runs in one process, as in tests."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not found:
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         _own[:] = _own or [tempfile.mkdtemp(prefix="blockvar-")]
         found = _own[0]
     return found.rstrip("/")
@@ -24,6 +26,14 @@ def fresh_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+def state_of(spark: SparkSession, folder: str) -> int:
+    """A number that changes when a file in a folder of tables does: from names, lengths and times of change."""
+    jvm = spark.sparkContext._jvm
+    path = jvm.org.apache.hadoop.fs.Path(folder)
+    system = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    return hash(tuple(sorted((str(f.getPath().getName()), f.getLen(), f.getModificationTime()) for f in system.listStatus(path))))
+
+
 def materialise(df: DataFrame, name: str) -> DataFrame:
     """Written as Parquet and read back; lineage ends there."""
     path = fresh_path(df.sparkSession, name)

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from blockvar.functions import bounds as B
-from blockvar.functions.hashing import FourWiseHash
+from blockvar.functions.hashing import WIDE_PRIME, FourWiseHash
 from blockvar.functions.scale import as_number, selectivity
 from blockvar.metrics import page_switches, precision, study
 from blockvar.operators import baselines as BL
@@ -21,7 +21,8 @@ from blockvar.operators.sampling import Draw, fill_blocks, keep_flag, read_block
 from blockvar.plans import engine as E
 from blockvar.plans import oracle as O
 from blockvar.sources.catalog import THETA, VIEWS, read, scaled_sql, scaled_view, unscaled
-from blockvar.sources.layout import view_layout
+from blockvar.sources.layout import view_layout, write_layout
+from blockvar.sources.shared import fresh_path
 from blockvar.streaming.moments import MomentStore
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -140,7 +141,20 @@ def layout_positions(spark: SparkSession, sf_dir: str) -> DataFrame:
     return view_layout(spark, sf_dir, "orders").read(["rec_key", "slot", "pos"])
 
 
-@query("layout_manifest")
+ODD = FourWiseHash.seeded(7, 5000, WIDE_PRIME)
+
+
+@query("layout_odd_keys", f"WITH k AS (SELECT (o_orderkey - 7000) * 2147483647 AS key FROM orders), s AS (SELECT key, {ODD.sql('key')} AS slot FROM k) SELECT key, CAST(slot AS BIGINT) AS slot, row_number() OVER (ORDER BY slot, key) - 1 AS pos FROM s")
+def layout_odd_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Negative and wide keys, a multiple of the smaller field's size apart: all rows are laid out, in the wider field."""
+    keys = read(spark, sf_dir, "orders").select(((F.col("o_orderkey").cast("bigint") - 7000) * 2147483647).alias("key"))
+    return write_layout(keys, fresh_path(spark, "odd-keys"), "key", slots=ODD.slots, seed=7).read(["key", "slot", "pos"])
+
+
+_FOLDERS = f"WITH {O.laid('orders', None, ['o_totalprice'])}, f AS (SELECT slot * 8 // greatest(1, n // 2) AS file_no, pos FROM laid, n)"
+
+
+@query("layout_manifest", _FOLDERS + " SELECT CAST(file_no AS INT) AS file_no, min(pos) AS first_pos, count(*) AS rows FROM f GROUP BY file_no")
 def layout_manifest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(list(view_layout(spark, sf_dir, "orders").manifest), "file_no int, first_pos long, rows long")
 
@@ -258,6 +272,10 @@ for _bound, _eps in (("basic", 0.05), ("refined", 0.025)):
 query("approx_variance_lineitem", O.result("lineitem", "l_tax", 0.025, bound="refined"))(lambda s, d: _rounded(E.approx_variance(view_layout(s, d, "lineitem"), "l_tax", eps=0.025, **SMALL)))
 query("approx_variance_basic", O.result("lineitem", "l_tax", 0.05, bound="basic"))(lambda s, d: _rounded(E.approx_variance(view_layout(s, d, "lineitem"), "l_tax", eps=0.05, bound="basic", **SMALL)))
 query("approx_variance_theta", O.result("lineitem", PRICE, 0.05, bound="refined", where=WHERE["0.25"], chunks=16, most_rounds=3))(lambda s, d: _rounded(E.approx_variance(view_layout(s, d, "lineitem"), PRICE, eps=0.05, where=WHERE["0.25"], **SMALL)))
+query("approx_variance_gaps", O.result("gaps", "value", 0.1, bound="refined", chunks=8, most_rounds=3))(lambda s, d: _rounded(E.approx_variance(view_layout(s, d, "gaps"), "value", eps=0.1, where="TRUE", **SMALL)))
+query("exact_topk_gaps", "WITH v AS (" + scaled_sql("gaps") + "), t AS (" + union_sql([f"SELECT '{a}' AS attr, var_pop({a}) AS v FROM v" for a in VIEWS["gaps"].attrs]) + ") SELECT CAST(row_number() OVER (ORDER BY v DESC, attr) AS INT) AS rank, attr, round(v, 6) AS estimate, 'exact' AS status FROM t")(
+    lambda s, d: _rounded(E.approx_topk(view_layout(s, d, "gaps"), VIEWS["gaps"].attrs, 3, eps=0.0001, **SMALL)).select("rank", "attr", "estimate", "status")
+)
 query("approx_variance_events", O.result("events", "value", 0.05, bound="refined"))(lambda s, d: _rounded(E.approx_variance(view_layout(s, d, "events"), "value", eps=0.05, **SMALL)))
 query("approx_variance_exact_fallback", O.result("lineitem", PRICE, 0.001, bound="refined"))(lambda s, d: _rounded(E.approx_variance(view_layout(s, d, "lineitem"), PRICE, eps=0.001, **SMALL)))
 query("approx_stddev", "SELECT attr, round(sqrt(estimate), 4) AS estimate, round(sqrt(lower), 4) AS lower, round(sqrt(upper), 4) AS upper FROM (" + O.result("lineitem", "l_tax", 0.025, bound="refined") + ")")(

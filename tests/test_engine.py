@@ -3,7 +3,7 @@ from __future__ import annotations
 import pytest
 from pyspark.sql import functions as F
 
-from blockvar.operators.baselines import exact_variance
+from blockvar.operators.baselines import exact_variance, first_rows
 from blockvar.plans.engine import Interval, approx_topk, approx_variance, choose, prune_candidates, variance_trace
 from blockvar.sources.catalog import VIEWS, synthetic
 from blockvar.sources.layout import view_layout, write_layout
@@ -50,6 +50,46 @@ def test_predicate_nulls_and_fallback(spark, data, line):
     assert wide["status"] == "interval" and wide["lower"] <= truth(line, "l_tax") <= wide["upper"]
 
 
+def test_nans_count_nowhere(spark, data):
+    """Loops, the exact scan and top-k leave rows out that are null or not a number."""
+    layout = view_layout(spark, data, "gaps")
+    v = layout.read(["value"]).where("value IS NOT NULL AND NOT isnan(value)").agg(F.var_pop("value")).first()[0]
+    loop = approx_variance(layout, "value", eps=0.1, **SMALL).first()
+    assert loop["status"] == "interval" and loop["lower"] <= v <= loop["upper"]
+    assert approx_variance(layout, "value", eps=0.0001, **SMALL).first()["estimate"] == pytest.approx(v, abs=1e-12)
+    for eps in (0.0001, 0.1):
+        best = {r["attr"]: r["estimate"] for r in approx_topk(layout, VIEWS["gaps"].attrs, 3, eps=eps, **SMALL).collect()}
+        assert abs(best["value"] - v) <= eps and max(best, key=best.get) != "value"
+    for run in (lambda: approx_variance(layout, "value", eps=0.1, null_policy="fail"), lambda: approx_topk(layout, VIEWS["gaps"].attrs, 1, eps=0.1, null_policy="fail")):
+        with pytest.raises(ValueError):
+            run()
+
+
+def test_every_loaded_row_counts(spark, data, monkeypatch):
+    """Under a predicate: what the layout is asked for, chunk by chunk, is what is reported, and no chunk is read twice."""
+    from blockvar.operators import sampling
+
+    layout, asked, read = view_layout(spark, data, "lineitem"), [], sampling.read_blocks
+
+    def counted(layout, draws, chunks, columns, first=0):
+        asked.append((sum(min(layout.n_rows, d.rows * chunks) - min(layout.n_rows, d.rows * first) for d in draws), first, chunks, draws[0].round))
+        return read(layout, draws, chunks, columns, first)
+
+    monkeypatch.setattr(sampling, "read_blocks", counted)
+    r = approx_variance(layout, "l_extendedprice", eps=0.05, where="raw_l_quantity <= 12", **SMALL).first()
+    assert r["status"] == "interval" and r["rows_visited"] == sum(a for a, *_ in asked)
+    for i in {x[3] for x in asked}:
+        windows = [(x[1], x[2]) for x in asked if x[3] == i]
+        assert all(b[0] == a[1] for a, b in zip(windows, windows[1:], strict=False)) and len(windows) <= 3
+
+
+@pytest.mark.parametrize("m", [1, 700, 4999, 9000])
+def test_first_rows_without_one_task(spark, m):
+    rows = spark.range(20_000).where("id % 4 = 1").select(F.col("id").alias("j"))
+    got = sorted(r["j"] for r in first_rows(rows, m, 10).collect())
+    assert got == [4 * k + 1 for k in range(min(m, 5000))]
+
+
 @pytest.mark.parametrize("bad", [{"eps": 0}, {"eps": 0.1, "bound": "x"}, {"eps": 0.1, "blocks": 3}, {"eps": 0.1, "pf": 2}])
 def test_bad_arguments(line, bad):
     with pytest.raises(ValueError):

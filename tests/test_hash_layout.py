@@ -4,12 +4,13 @@ import re
 from collections import Counter
 from itertools import combinations, product
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from blockvar.functions.hashing import WIDE_PRIME, FourWiseHash
 from blockvar.operators.sampling import Draw, block_starts, fill_blocks, keep_flag, read_blocks, redraw_runs
-from blockvar.sources.layout import merge_ranges, view_layout, write_layout, write_natural
+from blockvar.sources.layout import coarsened, merge_ranges, view_layout, write_layout, write_natural
 from blockvar.sources.shared import fresh_path
 from blockvar.workloads import GOLDEN
 
@@ -18,10 +19,10 @@ def test_hash_agrees_in_spark_duckdb_and_python(spark, duck, data):
     if "sf0.01" in data:
         n, s = duck.sql(f"SELECT count(DISTINCT h), sum(h) FROM (SELECT {GOLDEN.sql('o_orderkey')} AS h FROM orders)").fetchall()[0]
         assert (n, s) == (6464, 56687354)
-    keys = [0, 1, 2, 12345, 2**31 - 2, 2**31, 10**12]
+    keys = [0, 1, 2, 12345, 2**31 - 2, 2**31, 10**12, -1, -(2**31), -(10**15), 2**62]
     for h in (GOLDEN, FourWiseHash.seeded(3, 1000, WIDE_PRIME)):
         got = [r[0] for r in spark.createDataFrame([(k,) for k in keys], "k long").select(h.expr(F.col("k"))).collect()]
-        assert got == [h.py(k) for k in keys]
+        assert got == [h.py(k) for k in keys] == [duck.sql(f"SELECT {h.sql(str(k))}").fetchall()[0][0] for k in keys]
 
 
 def test_four_values_are_independent_and_three_of_a_line_are_not():
@@ -56,6 +57,43 @@ def test_duplicate_keys_are_refused(spark):
         write_layout(df, fresh_path(spark, "dup"))
 
 
+@pytest.mark.parametrize("keys", [list(range(-2000, 2000)), [k * (2**31 - 1) for k in range(-50, 2000)], [2**61 + k for k in range(3000)], [-(2**40) + k**2 for k in range(2500)]])
+def test_no_row_is_lost_for_odd_keys(spark, keys):
+    layout = write_layout(spark.createDataFrame([(k, float(k % 7)) for k in keys], "rec_key long, x double"), fresh_path(spark, "odd"))
+    rows = layout.read(["rec_key", "slot", "pos"]).collect()
+    assert sum(n for _, _, n in layout.manifest) == layout.n_rows == len(keys)
+    assert sorted(r["pos"] for r in rows) == list(range(len(keys))) and {r["rec_key"] for r in rows} == set(keys)
+    assert all(r["slot"] == layout.hash.py(r["rec_key"]) for r in rows) and len({r["slot"] for r in rows}) > len(keys) // 4
+
+
+def test_other_and_composite_keys(spark):
+    df = spark.createDataFrame([(f"k{i % 50}", i // 50, float(i)) for i in range(1000)], "a string, b int, x double")
+    layout = write_layout(df, fresh_path(spark, "pair"), ["a", "b"])
+    assert sorted(r["pos"] for r in layout.read(["pos"]).collect()) == list(range(1000))
+    assert len({r["slot"] for r in layout.read(["slot"]).collect()}) > 300
+    with pytest.raises(ValueError):
+        write_layout(df, fresh_path(spark, "dup"), "a")
+    with pytest.raises(ValueError):
+        write_layout(spark.createDataFrame([(1, 0.5), (None, 0.2)], "rec_key long, x double"), fresh_path(spark, "null"))
+
+
+def test_ranges_are_joined_over_small_gaps():
+    ranges = [(10 * k, 10 * k + (9 if k % 5 else 2)) for k in range(1000)]
+    some = coarsened(ranges, 200)
+    assert len(some) == 200 and all(any(a <= x and y <= b for a, b in some) for x, y in ranges) and sum(b - a for a, b in some) < 9_000
+
+
+def test_draws_behave_as_independent():
+    """Pairs, triples and longer runs of starts: as uniform as random numbers are, and none repeats another round's."""
+    a = np.array([block_starts(2**20, 200, run, i) for run in range(5) for i in range(20)]) / 2**20
+    assert abs(np.corrcoef(a[:, :-1].ravel(), a[:, 1:].ravel())[0, 1]) < 0.03
+    high = (a > 0.5).astype(int)
+    runs8 = sum(high[:, k : 193 + k] << k for k in range(8)).ravel()
+    counts = np.bincount(runs8, minlength=256)
+    assert ((counts - counts.mean()) ** 2 / counts.mean()).sum() < 255 + 5 * (2 * 255) ** 0.5 * 3
+    assert len(np.unique(a)) > 19_600
+
+
 def test_blocks_wrap_and_overlap(spark):
     layout = write_natural(spark.range(10).select(F.col("id").alias("rec_key"), (F.col("id") / 10).alias("x")), fresh_path(spark, "wrap"), files=3)
     rows = read_blocks(layout, [Draw(0, 0, 0, 7, 6), Draw(0, 0, 1, 8, 2)], 1, ["rec_key"]).collect()
