@@ -406,19 +406,63 @@ def _aae_theta(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _CHUNKS = {"0.10": 40, "0.25": 16, "0.50": 8, "1.00": 1}
 query("aae_by_theta", union_sql([f"SELECT * FROM ({_study_sql('lineitem', PRICE, [0.1], 'refined', where=w, chunks=_CHUNKS[t], most_rounds=1)} SELECT '{t}' AS theta_label, round(avg(coalesce(err, 0)), 6) AS aae, count(err) AS by_interval FROM out)" for t, w in WHERE.items()]))(_aae_theta)
-query("coverage", union_sql([f"SELECT * FROM ({_study_sql('events', a, [0.05], 'basic', most_rounds=2)} SELECT '{a}' AS attr, count(*) AS runs, CAST(sum(CAST(covered AS INT)) AS BIGINT) AS covered FROM out)" for a in ("value", "event_ts")]))(
-    lambda s, d: _per_attr(s, d, ("value", "event_ts"))
-)
+#: Runs of the coverage study, for each attribute; two views, so two layouts.
+_RUNS = list(range(100))
+_COVERED = (("events", "value"), ("events", "event_ts"), ("orders", "o_totalprice"))
 
 
-def _per_attr(spark: SparkSession, sf_dir: str, attrs: tuple[str, ...]) -> DataFrame:
+@query("coverage", union_sql([f"SELECT * FROM ({_study_sql(v, a, [0.05], 'basic', most_rounds=2, seeds='SELECT unnest(range(100)) AS seed')} SELECT '{v}' AS fixture, '{a}' AS attr, count(*) AS runs, CAST(sum(CAST(covered AS INT)) AS BIGINT) AS covered FROM out)" for v, a in _COVERED]))
+def coverage(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many of many runs hold the truth in all of their first two rounds; the failure probability is 0.05."""
     out = None
-    for a in attrs:
-        part = study(view_layout(spark, sf_dir, "events"), a, SEEDS, 2, [0.05], "basic").agg(F.count("*").alias("runs"), F.sum(F.col("covered").cast("long")).alias("covered")).select(F.lit(a).alias("attr"), "runs", "covered")
+    for v, a in _COVERED:
+        part = study(view_layout(spark, sf_dir, v), a, _RUNS, 2, [0.05], "basic").agg(F.count("*").alias("runs"), F.sum(F.col("covered").cast("long")).alias("covered")).select(F.lit(v).alias("fixture"), F.lit(a).alias("attr"), "runs", "covered")
         out = part if out is None else out.unionByName(part)
     return out
 
 
+# All methods side by side: the answer's error, the rows visited, and what a scan would visit
+
+_METHODS = ("basic", "refined", "sd", "chernoff")
+_OVERSAMPLE = {"0.10": 14.0, "0.25": 5.6, "0.50": 2.8, "1.00": 1.4}
+
+
+def _final_sql(bound: str, eps: float, label: str) -> str:
+    """One row: the stopping round of a method's loop on one attribute, or the exact answer."""
+    where = None if label == "1.00" else WHERE[label]
+    if bound in E.BLOCK_BOUNDS:
+        head = O.sampled("lineitem", [PRICE], bound=bound, where=where, chunks=_CHUNKS[label], most_rounds=3)
+    else:
+        head = O.uniform("lineitem", [PRICE], where, 512, bound, "0.05", most_rounds=8, oversample=_OVERSAMPLE[label])
+    return f"""{head},
+{O.stops(str(eps))},
+final AS (SELECT * FROM loop ORDER BY i DESC LIMIT 1),
+truth AS (SELECT var_pop({PRICE}) AS v FROM base WHERE keep)
+SELECT '{bound}' AS method, round(CASE WHEN stop THEN abs((lower + upper) / 2 - v) ELSE 0 END, 6) AS error, CAST(before + seen + CASE WHEN stop THEN 0 ELSE n END AS BIGINT) AS rows_visited, n AS rows_total, CASE WHEN stop THEN 'interval' ELSE 'exact' END AS status FROM final, truth"""
+
+
+def _final_row(spark: SparkSession, sf_dir: str, bound: str, eps: float, label: str) -> tuple:
+    layout, where = view_layout(spark, sf_dir, "lineitem"), None if label == "1.00" else WHERE[label]
+    truth = BL.exact_variance(layout.read([PRICE, "raw_l_quantity"]), [PRICE], where).first()["variance"]
+    r = E.approx_variance(layout, PRICE, eps=eps, bound=bound, where=where, pf=0.05, b0=64 if bound in E.BLOCK_BOUNDS else 512).first()
+    return bound, round(abs(r["estimate"] - truth), 6) if r["status"] == "interval" else 0.0, r["rows_visited"], r["rows_total"], r["status"]
+
+
+_SIDE = "method string, error double, rows_visited long, rows_total long, status string"
+
+
+@query("methods_by_theta", union_sql([f"SELECT '{t}' AS theta_label, * FROM ({_final_sql(m, 0.05, t)})" for t in ("0.10", "0.25", "0.50", "1.00") for m in _METHODS]))
+def methods_by_theta(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every method under every predicate: error and rows visited grow as fewer rows satisfy it."""
+    return spark.createDataFrame([(t, *_final_row(spark, sf_dir, m, 0.05, t)) for t in _CHUNKS for m in _METHODS], "theta_label string, " + _SIDE)
+
+
+@query("methods_by_eps", union_sql([f"SELECT {e} AS eps, * FROM ({_final_sql(m, e, '0.25')})" for e in (0.1, 0.05, 0.025) for m in _METHODS]))
+def methods_by_eps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every method at the same predicate: rows visited against the error that is asked for."""
+    return spark.createDataFrame([(e, *_final_row(spark, sf_dir, m, e, "0.25")) for e in (0.1, 0.05, 0.025) for m in _METHODS], "eps double, " + _SIDE)
+
+
 _KS = (1, 2, 4, 8, 16)
 
 
