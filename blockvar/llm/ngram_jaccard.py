@@ -38,7 +38,7 @@ from blockvar.llm.components import connected_components
 WORDS, SIMILARITY, TREES, LEVELS, RECALL, UNSEEN = 5, 0.8, 20, 6, 0.9999, 0.99
 #: Bytes of a min-hash in a label; similarity bands whose recall is measured; standard errors by which an estimate may fall short.
 LEVEL_BYTES, BANDS, DOUBT = 2, 4, 5.0
-RUN_NODES = 1024
+RUN_NODES = 256
 BLOCK_NODES, BLOCK_BYTES = 256, 8 << 20
 NO_ID = -(2**63)
 STEP_BYTES = 1 << 20
