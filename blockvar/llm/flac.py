@@ -30,7 +30,7 @@ from blockvar.llm.common import by_bytes, freeing, id_in, id_out, materialise
 
 BLOCK, RATE, UNIT = 4096, 8000, 64
 #: Bytes coded at a time; order of linear predictors and bits of their weights.
-CHUNK, ORDER, PRECISION = 2 << 20, 8, 10
+CHUNK, ORDER, PRECISION = 2 << 20, 8, 8
 #: Fixed values of the format: polynomials of the two checksums and the fixed predictors by order.
 CRC8_POLY, CRC16_POLY = 0x07, 0x8005
 FIXED = ((), (1,), (2, -1), (3, -3, 1), (4, -6, 4, -1))
@@ -618,8 +618,8 @@ def read_samples(blocks: DataFrame, first: int, count: int) -> DataFrame:
 
 
 def media_table(docs: DataFrame) -> DataFrame:
-    """Media are written to the shared folder, and the digests are derived from what is read back."""
-    return decode_media(materialise(encode_media(docs), "flac-media"))
+    """Media are written to the shared folder, and the digests are derived from what is read back. Equal media of a task are stored once."""
+    return decode_media(materialise(encode_media(docs), "flac-media", **{"parquet.dictionary.page.size": str(32 << 20), "parquet.page.size": str(4 << 20)}))
 
 
 #: The query's rows by SQL, but for the stored form, the feature and the last 64 bytes' CRC.
