@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import SPACES, free_column, freeing, materialise, partitions, slices, words_column
+from blockvar.llm.common import SPACES, free_column, freeing, materialise, partitions, slices
 
 #: A run is deleted from this many lines on, if it has so many words as a whole.
 MIN_LINES, MIN_WORDS = 1, 10
@@ -50,9 +50,10 @@ def keys_of(doc_id: Column, text: Column) -> list[Column]:
 def line_table(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """d, th, i (number among the lines with a word), w (words), k1 and k2 (128 bits of the line)."""
     body = F.coalesce(F.col(f"`{text}`"), F.lit(""))
-    lines = F.filter(F.split(body, "\n", -1), lambda x: F.translate(x, SPACES, "") != "")
+    lines = F.filter(F.split(body, "\n", -1), lambda x: F.btrim(x, F.lit(SPACES)) != "")
     rows = docs.select(*keys_of(F.col(f"`{doc_id}`"), body), lines.alias("ls")).select("d", "th", F.posexplode("ls").alias("i", "line"))
-    return rows.select("d", "th", "i", F.size(words_column(F.col("line"))).cast("long").alias("w"), F.xxhash64("line").alias("k1"), F.xxhash64("line", F.lit(41)).alias("k2"))
+    words = F.array_remove(F.split(F.translate("line", SPACES[1:], " " * (len(SPACES) - 1)), " "), "")  # split at one character needs no pattern
+    return rows.select("d", "th", "i", F.size(words).cast("long").alias("w"), F.xxhash64("line").alias("k1"), F.xxhash64("line", F.lit(41)).alias("k2"))
 
 
 def number_rows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
