@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from blockvar.functions import bounds as B
 from blockvar.functions.scale import without_nan
-from blockvar.operators.baselines import exact_variance, row_sums
+from blockvar.operators.baselines import crossval_rows, exact_variance, row_sums
 from blockvar.operators.estimators import block_moments, median_of_blocks
 from blockvar.operators.sampling import fill_blocks, keep_flag, kept_rows, round_draws, sample_blocks, sample_rows
 from blockvar.sources.layout import Layout
@@ -23,6 +23,7 @@ from blockvar.sources.shared import materialise
 
 RESULT = "attr string, estimate double, lower double, upper double, rounds int, block_rows long, blocks int, rows_visited long, rows_total long, median double, status string"
 TRACE = "round int, attr string, block_rows long, blocks int, median double, lower double, upper double, rows_visited long, stop boolean"
+CROSSVAL = "attr string, estimate double, gap double, rounds int, block_rows long, blocks int, rows_visited long, rows_total long, status string"
 BLOCK_BOUNDS, ROW_BOUNDS = ("basic", "refined"), ("chernoff", "sd")
 
 
@@ -223,6 +224,31 @@ def variance_trace(layout: Layout, attr: str, **options) -> DataFrame:
     return layout.spark.createDataFrame(rows, TRACE)
 
 
+def crossval_variance(layout: Layout, attr: str, **options) -> DataFrame:
+    """The rival that doubles its blocks until the median variances of two halves of them differ by ``eps`` at most. One row of ``CROSSVAL``.
+
+    Each block is one run of rows, of which those that satisfy the predicate count, however few. Agreement is all that
+    stops it, so the answer has no guarantee; halves that never agree end in the exact scan, as in the other loops.
+    """
+    o = Options(**{"bound": "basic", **options})
+    check(layout, [attr], o)
+    if o.bound not in BLOCK_BOUNDS:
+        raise ValueError("cross-validation needs blocks")
+    refuse_nulls(layout, [attr], o)
+    s, i, gap = Sampler(layout, o, 1), 0, None
+    while s.may_go_on(i):
+        b = s.rows_of(i)
+        draws = round_draws(layout.n_rows, s.plan.blocks, b, o.seed, i)
+        found = crossval_rows(block_moments(sample_blocks(layout, draws, [attr], with_nulls([attr], o), redraw=o.redraw), [attr])).first()
+        s.visited += len(draws) * min(layout.n_rows, b)
+        i += 1
+        gap = found["gap"] if found else None
+        if gap is not None and gap <= o.eps:
+            return layout.spark.createDataFrame([(attr, found["median"], gap, i, b, s.plan.blocks, s.visited, layout.n_rows, "agreed")], CROSSVAL)
+    v, n = exact_rows(layout, [attr], o)[attr]
+    return layout.spark.createDataFrame([(attr, v, gap, i, s.rows_of(i - 1) if i else 0, s.plan.blocks, s.visited + layout.n_rows, layout.n_rows, "exact" if n else "empty")], CROSSVAL)
+
+
 def choose(found: list[Interval], k: int) -> list[Interval]:
     """The k largest upper ends, in falling order of lower ends; ties by name."""
     best = sorted(found, key=lambda x: (-x.upper, x.attr))[:k]

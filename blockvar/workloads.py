@@ -374,6 +374,28 @@ def crossval_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("round", "b", F.round("median", 6).alias("median"), F.round("gap", 6).alias("gap"), (F.col("gap") <= 0.005).alias("agrees"))
 
 
+def _crossval_sql(eps: float) -> str:
+    """The loop's row at one tolerance: its first round of agreement among those that run, else the exact variance."""
+    return f"""{O.sampled("events", ["value"])}, h AS (SELECT i, abs(median(v_0) FILTER (block % 2 = 0) - median(v_0) FILTER (block % 2 = 1)) AS gap FROM mom GROUP BY i),
+ran AS (SELECT ends.*, gap, coalesce(gap <= {eps}, FALSE) AS agreed FROM ends JOIN h USING (i) WHERE before < n),
+final AS (SELECT * FROM ran WHERE i <= coalesce((SELECT min(i) FROM ran WHERE agreed), i) ORDER BY i DESC LIMIT 1)
+SELECT CAST({eps} AS DOUBLE) AS eps, round(CASE WHEN agreed THEN med ELSE (SELECT var_pop(value) FROM base WHERE keep) END, 6) AS estimate, round(gap, 6) AS gap, CAST(i + 1 AS INT) AS rounds, b AS block_rows, CAST(r AS INT) AS blocks,
+  CAST(before + seen + CASE WHEN agreed THEN 0 ELSE n END AS BIGINT) AS rows_visited, CASE WHEN agreed THEN 'agreed' ELSE 'exact' END AS status FROM final"""
+
+
+CROSSVAL_EPS = [0.01, 0.0025, 0.000001]
+
+
+@query("crossval_variance", " UNION ALL ".join(f"SELECT * FROM ({_crossval_sql(e)})" for e in CROSSVAL_EPS))
+def crossval_variance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The cross-validated rival's loop at falling tolerances; the last one ends in the exact scan."""
+    layout, out = view_layout(spark, sf_dir, "events"), None
+    for eps in CROSSVAL_EPS:
+        part = six(E.crossval_variance(layout, "value", eps=eps, **SMALL), "estimate", "gap").select(F.lit(eps).alias("eps"), "estimate", "gap", "rounds", "block_rows", "blocks", "rows_visited", "status")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 # Measures over many runs
 
 SEEDS = list(range(5))

@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from blockvar.operators.baselines import exact_variance, first_rows
-from blockvar.plans.engine import Interval, approx_topk, approx_variance, choose, prune_candidates, variance_trace
+from blockvar.plans.engine import Interval, approx_topk, approx_variance, choose, crossval_variance, prune_candidates, variance_trace
 from blockvar.sources.catalog import VIEWS, synthetic
 from blockvar.sources.layout import view_layout, write_layout
 from blockvar.sources.shared import fresh_path
@@ -127,3 +127,14 @@ def test_known_variances(spark):
         r = approx_variance(layout, attr, eps=0.05, **SMALL).first()
         assert abs(r["estimate"] - v) <= 0.05
         assert layout.read().agg(F.var_pop(attr)).first()[0] == pytest.approx(v, abs=0.004)
+
+
+def test_cross_validation_stops_on_agreement_or_scans(line):
+    loose = crossval_variance(line, "l_tax", eps=0.05, **SMALL).first()
+    assert loose["status"] == "agreed" and loose["gap"] <= 0.05 and loose["rounds"] == 1
+    where = "raw_l_quantity <= 12"
+    never = crossval_variance(line, "l_tax", eps=1e-12, where=where, **SMALL).first()
+    assert never["status"] == "exact" and never["estimate"] == pytest.approx(truth(line, "l_tax", where)) and never["rows_visited"] > line.n_rows
+    assert crossval_variance(line, "l_tax", eps=0.01, where="raw_l_quantity < 0", **SMALL).first()["status"] == "empty"
+    with pytest.raises(ValueError):
+        crossval_variance(line, "l_tax", eps=0.01, bound="sd", **SMALL)

@@ -9,7 +9,7 @@ from blockvar import workloads
 from blockvar.operators import relational
 from blockvar.streaming import windows
 
-SOME = ["exact_variance_events", "exact_variance_docs", "exact_variance_predicate", "hash_slots", "independence_quads", "layout_positions", "layout_odd_keys", "layout_manifest", "approx_variance_gaps", "exact_topk_gaps", "uniform_rows", "block_wraparound", "redraw_rows", "filled_blocks", "interval_refined", "tail_bounds", "variance_trace_refined", "approx_variance_theta", "approx_topk_wide", "topk_pruned", "chernoff_interval", "sd_variance", "pairwise_identity", "maintained_moments", "crossval_blocks", "aae_by_eps", "coverage", "methods_by_theta", "methods_by_eps", "page_touches", "ablation_layout"]
+SOME = ["exact_variance_events", "exact_variance_docs", "exact_variance_predicate", "hash_slots", "independence_quads", "layout_positions", "layout_odd_keys", "layout_manifest", "approx_variance_gaps", "exact_topk_gaps", "uniform_rows", "block_wraparound", "redraw_rows", "filled_blocks", "interval_refined", "tail_bounds", "variance_trace_refined", "approx_variance_theta", "approx_topk_wide", "topk_pruned", "chernoff_interval", "sd_variance", "pairwise_identity", "maintained_moments", "crossval_blocks", "crossval_variance", "aae_by_eps", "coverage", "methods_by_theta", "methods_by_eps", "page_touches", "ablation_layout"]
 OPS = ["op_src_blocks", "op_join_range", "op_join_asof", "op_join_lateral", "op_agg_moments", "op_agg_cube", "op_win_range", "op_win_session", "op_except_all", "op_sql_script", "op_udtf_positions", "op_date"]
 
 
