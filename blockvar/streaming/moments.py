@@ -31,20 +31,40 @@ def batch_moments(df: DataFrame, attrs: list[str]) -> list[tuple[str, int, float
 class MomentStore:
     """Moments of a table that grows by batches; ``update`` also serves as the body of ``foreachBatch``.
 
-    A batch id that was seen before is skipped, so a restarted stream does not count a batch twice.
+    Batch ids rise, as a stream's do, and one that is not above the last is skipped. With a ``path`` in a shared folder the
+    moments are written there after each batch, with the batch's id, as one file of a row for each attribute that appears
+    whole or not at all; a store opened on the same path goes on from the last of them, so a restarted stream does not
+    count a batch twice. Without a path they live as long as the driver.
     """
 
-    def __init__(self, spark: SparkSession, attrs: list[str]):
-        self.spark, self.attrs, self.seen = spark, attrs, set()
-        self.state = {a: (0, 0.0, 0.0) for a in attrs}
+    SCHEMA = "version long, last_id long, attr string, n long, mean double, m2 double"
+
+    def __init__(self, spark: SparkSession, attrs: list[str], path: str | None = None):
+        self.spark, self.attrs, self.path = spark, attrs, path
+        self.state, self.last_id, self.version = {a: (0, 0.0, 0.0) for a in attrs}, None, 0
+        if path is not None:
+            self.restore()
+
+    def restore(self) -> None:
+        """Take the newest written moments; attributes that they lack raise."""
+        self.spark.createDataFrame([], self.SCHEMA).coalesce(1).write.mode("append").parquet(self.path)  # the folder exists
+        written = self.spark.read.schema(self.SCHEMA).parquet(self.path)
+        self.version = written.agg(F.max("version")).first()[0] or 0
+        rows = written.where(F.col("version") == self.version).collect()  # a row for each attribute
+        if rows and {r["attr"] for r in rows} != set(self.attrs):
+            raise ValueError(f"moments of other attributes in {self.path}")
+        for r in rows:
+            self.state[r["attr"]], self.last_id = (r["n"], r["mean"], r["m2"]), r["last_id"]
 
     def update(self, batch: DataFrame, batch_id: int | None = None) -> None:
-        if batch_id is not None and batch_id in self.seen:
+        if batch_id is not None and self.last_id is not None and batch_id <= self.last_id:
             return
-        for a, *moments in batch_moments(batch, self.attrs):
-            self.state[a] = merge(self.state[a], tuple(moments))
-        if batch_id is not None:
-            self.seen.add(batch_id)
+        state = {a: merge(self.state[a], tuple(moments)) for a, *moments in batch_moments(batch, self.attrs)}
+        last = self.last_id if batch_id is None else batch_id
+        if self.path is not None:
+            rows = [(self.version + 1, last, a, *state[a]) for a in self.attrs]
+            self.spark.createDataFrame(rows, self.SCHEMA).coalesce(1).write.mode("append").parquet(self.path)
+        self.state, self.last_id, self.version = state, last, self.version + 1
 
     def variance(self) -> DataFrame:
         rows = [(a, n, m, m2 / n if n else None) for a, (n, m, m2) in self.state.items()]

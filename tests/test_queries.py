@@ -50,3 +50,21 @@ def test_entry(spark):
 
     assert e.entry(spark).count() == 1
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_moments_outlive_their_driver(spark, tmp_path):
+    from blockvar.streaming.moments import MomentStore
+
+    batch, path = spark.range(10).selectExpr("CAST(id AS double) AS x"), str(tmp_path / "moments")
+    first = MomentStore(spark, ["x"], path)
+    first.update(batch, 0)
+    first.update(batch.selectExpr("x + 5 AS x"), 1)
+    again = MomentStore(spark, ["x"], path)
+    again.update(batch.selectExpr("x + 5 AS x"), 1)  # replayed after a restart
+    assert again.variance().collect() == first.variance().collect()
+    again.update(batch, 2)
+    got = MomentStore(spark, ["x"], path).variance().first()
+    want = batch.union(batch.selectExpr("x + 5 AS x")).union(batch).selectExpr("count(x) AS n", "var_pop(x) AS v").first()
+    assert got["n"] == want["n"] == 30 and got["variance"] == pytest.approx(want["v"])
+    with pytest.raises(ValueError):
+        MomentStore(spark, ["y"], path)
