@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -72,6 +72,11 @@ def drain(df: DataFrame, mode: str = "append") -> DataFrame:
     return spark.table(name)
 
 
+def fifth(column: str) -> Column:
+    """Rounded to five places. Values are in hundredths, so exact halves are common in small windows: they all go up, in the SQL as here."""
+    return F.round(F.col(column) + 1e-9, 5).alias(column)
+
+
 def _stateful(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = drain(stateful_moments(event_stream(spark, sf_dir), "event_type", "value"), "update")
     return out.select(F.col("key").alias("event_type"), "n", F.round("variance", 5).alias("variance"))
@@ -94,8 +99,8 @@ def _ingest(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 #: Streams into memory tables; unit tests compare them with the batch answers.
 QUERIES = {
-    "stream_tumbling": lambda s, d: drain(tumbling(event_stream(s, d)), "complete").select("event_type", "n", "variance"),
-    "stream_sliding": lambda s, d: drain(sliding(event_stream(s, d)), "complete").select("n", "variance"),
+    "stream_tumbling": lambda s, d: drain(tumbling(event_stream(s, d)), "complete").select("event_type", "n", fifth("variance")),
+    "stream_sliding": lambda s, d: drain(sliding(event_stream(s, d)), "complete").select("n", fifth("variance")),
     "stream_sessions": lambda s, d: drain(sessions(event_stream(s, d)), "append").select("user_id", "n"),
     "stream_unique": lambda s, d: drain(unique_events(event_stream(s, d))).select("event_id"),
     "stream_enriched": lambda s, d: drain(enriched(event_stream(s, d), s.read.parquet(f"{d}/customer.parquet"))).select("event_id", "c_mktsegment"),
@@ -104,6 +109,12 @@ QUERIES = {
     "stream_slot_ingest": _ingest,
 }
 ORACLES = {
+    "stream_tumbling": "SELECT event_type, count(*) AS n, round(var_pop(value) + 1e-9, 5) AS variance FROM events WHERE ts IS NOT NULL GROUP BY epoch_us(ts) // 3600000000, event_type",
+    "stream_sliding": "SELECT count(*) AS n, round(var_pop(value) + 1e-9, 5) AS variance FROM (SELECT value, epoch_us(ts) // 900000000 - unnest(range(4)) AS w FROM events WHERE ts IS NOT NULL) GROUP BY w",
+    # a session is written once the watermark, 10 minutes before the newest event, has passed its end
+    "stream_sessions": """WITH e AS (SELECT user_id, ts, coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) <= INTERVAL 30 MINUTE, FALSE) AS goes_on FROM events WHERE ts IS NOT NULL),
+s AS (SELECT user_id, ts, sum(CASE WHEN goes_on THEN 0 ELSE 1 END) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e)
+SELECT user_id, count(*) AS n FROM s GROUP BY user_id, k HAVING max(ts) + INTERVAL 30 MINUTE <= (SELECT max(ts) - INTERVAL 10 MINUTE FROM e)""",
     "stream_moments_state": "SELECT event_type, count(*) AS n, round(var_pop(value), 5) AS variance FROM events GROUP BY event_type",
     "stream_unique": "SELECT event_id FROM events",
     "stream_enriched": "SELECT event_id, c_mktsegment FROM events LEFT JOIN customer ON c_custkey = user_id",

@@ -23,6 +23,11 @@ def test_operator(spark, data, duck, name):
     assert same(relational.QUERIES[name](spark, data), duck.sql(relational.ORACLES[name]))
 
 
+@pytest.mark.parametrize("name", ["stream_tumbling", "stream_sliding", "stream_sessions"])
+def test_stream(spark, data, duck, name):
+    assert same(windows.QUERIES[name](spark, data), duck.sql(windows.ORACLES[name]))
+
+
 def test_stream_equals_batch(spark, data, duck):
     got = windows.QUERIES["stream_moments_store"](spark, data).first()
     n, v = duck.sql("SELECT count(value), var_pop(value) FROM events").fetchall()[0]
