@@ -73,3 +73,8 @@ def test_moments_outlive_their_driver(spark, tmp_path):
     assert got["n"] == want["n"] == 30 and got["variance"] == pytest.approx(want["v"])
     with pytest.raises(ValueError):
         MomentStore(spark, ["y"], path)
+
+
+def test_methods_end_with_their_sql(spark, data, duck):
+    """An error so small that more rounds could run than the SQL follows."""
+    assert workloads._final_row(spark, data, "basic", 0.01, "1.00") == duck.sql(workloads._final_sql("basic", 0.01, "1.00")).fetchall()[0]
