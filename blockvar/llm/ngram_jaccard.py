@@ -240,6 +240,21 @@ def hang_together(sig: np.ndarray, least: float) -> np.ndarray:
     return root
 
 
+def joining_edges(sig: np.ndarray, side: np.ndarray, least: float) -> list[tuple[int, int]]:
+    """Pairs of rows that join what hangs together only across two sides.
+
+    Each side's own components are joined where the side meets itself, so a pair of sides adds one edge for every
+    component that it joins, not one for every row: near copies in one run cost as many edges as rows, whatever the run's size.
+    """
+    own = np.arange(len(sig))
+    for s in np.unique(side):
+        at = np.flatnonzero(side == s)
+        own[at] = at[hang_together(sig[at], least)]
+    both = hang_together(sig, least)
+    heads = np.flatnonzero(own == np.arange(len(sig)))  # a row for each component of a side
+    return [(int(k), int(both[k])) for k in heads if both[k] != k]
+
+
 FOUND = pa.schema([("a", pa.struct([("d", pa.int64()), ("th", pa.int64())])), ("b", pa.struct([("d", pa.int64()), ("th", pa.int64())])), ("band", pa.int32()), ("pairs", pa.float64()), ("seen", pa.float64())])
 FOUND_DDL = "a struct<d:bigint,th:bigint>, b struct<d:bigint,th:bigint>, band int, pairs double, seen double"
 
@@ -255,16 +270,17 @@ def run_rows(batches: Iterable[pa.RecordBatch], similarity: float, depth: int, t
         if len(nodes) < 2 or (key[2] != key[3] and len(set(side)) < 2):
             return
         sig = np.frombuffer(b"".join(sigs), ">u2").reshape(len(nodes), -1)
-        for k, r in enumerate(hang_together(sig, least_estimate(similarity, sig.shape[1]))):
-            if k != r:
-                edges.append((nodes[k], nodes[r]))
-        if key[2] == key[3]:
-            s = (sig[1:] == sig[:-1]).mean(1)
-            s = s[s >= similarity]
-            band = np.minimum(BANDS - 1, ((s - similarity) / (1 - similarity) * BANDS).astype(int)) if similarity < 1 else np.zeros(len(s), int)
-            weight = 1 / (trees * s**depth)  # a pair is met in so many trees
-            np.add.at(pairs, band, weight)
-            np.add.at(seen, band, weight * found_share(s, depth, trees))
+        least = least_estimate(similarity, sig.shape[1])
+        if key[2] != key[3]:
+            edges.extend((nodes[k], nodes[r]) for k, r in joining_edges(sig, np.array(side), least))
+            return
+        edges.extend((nodes[k], nodes[r]) for k, r in enumerate(hang_together(sig, least)) if k != r)
+        s = (sig[1:] == sig[:-1]).mean(1)
+        s = s[s >= similarity]
+        band = np.minimum(BANDS - 1, ((s - similarity) / (1 - similarity) * BANDS).astype(int)) if similarity < 1 else np.zeros(len(s), int)
+        weight = 1 / (trees * s**depth)  # a pair is met in so many trees
+        np.add.at(pairs, band, weight)
+        np.add.at(seen, band, weight * found_share(s, depth, trees))
 
     def table(rows: list[tuple], bands: list[int]) -> pa.RecordBatch:
         n, m = len(rows), len(bands)

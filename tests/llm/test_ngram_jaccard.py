@@ -148,3 +148,26 @@ def test_odd_tables(odd_docs):
     kept = nj.keep_one_of_each(odd_docs)
     assert kept.columns == odd_docs.columns and sorted((r["doc_id"] or -1) for r in kept.collect()) == [-1, 1, 2, 3, 4, 2**60 + 1]
     assert nj.jaccard_table(odd_docs.limit(0)).count() == 0
+
+
+def test_blocks_of_near_copies_join_by_few_edges():
+    import pyarrow as pa
+
+    rng = np.random.default_rng(6)
+    sig = np.repeat(rng.integers(0, 1 << 16, (3, 120)).astype(">u2"), 40, axis=0)  # three groups of 40 copies
+    sig[np.arange(120), rng.integers(0, 120, 120)] += 1
+    side = rng.integers(0, 2, 120)
+
+    def edges(at, i, j):
+        n = len(at)
+        rows = pa.RecordBatch.from_pydict({"tree": [0] * n, "prefix": [b""] * n, "label": [b""] * n, "node": [{"d": int(k), "th": 0} for k in at], "sig": [sig[k].tobytes() for k in at], "block": [int(side[k]) for k in at], "i": [i] * n, "j": [j] * n})
+        return [(r["a"]["d"], r["b"]["d"]) for b in nj.run_rows([rows], 0.8, 4, 20) for r in b.to_pylist() if r["a"]]
+
+    across = edges(np.arange(120), 0, 1)
+    assert len(across) == 3
+    every = across + edges(np.flatnonzero(side == 0), 0, 0) + edges(np.flatnonzero(side == 1), 1, 1)
+    root = list(range(120))
+    for _ in range(4):
+        for a, b in every:
+            root[a] = root[b] = min(root[a], root[b])
+    assert root == [0] * 40 + [40] * 40 + [80] * 40
