@@ -78,3 +78,9 @@ def test_moments_outlive_their_driver(spark, tmp_path):
 def test_methods_end_with_their_sql(spark, data, duck):
     """An error so small that more rounds could run than the SQL follows."""
     assert workloads._final_row(spark, data, "basic", 0.01, "1.00") == duck.sql(workloads._final_sql("basic", 0.01, "1.00")).fetchall()[0]
+
+
+def test_appended_streams_bypass_the_driver(spark, data, duck):
+    got = windows.QUERIES["stream_enriched"](spark, data)
+    assert got.inputFiles()  # a memory table has none
+    assert same(got, duck.sql(windows.ORACLES["stream_enriched"]))
