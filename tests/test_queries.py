@@ -84,3 +84,12 @@ def test_appended_streams_bypass_the_driver(spark, data, duck):
     got = windows.QUERIES["stream_enriched"](spark, data)
     assert got.inputFiles()  # a memory table has none
     assert same(got, duck.sql(windows.ORACLES["stream_enriched"]))
+
+
+@pytest.mark.parametrize("name", ["stream_sessions"])
+def test_state_of_streams_lies_on_disk(spark, data, duck, tmp_path, monkeypatch, name):
+    monkeypatch.setattr(windows, "fresh_path", lambda s, n: str(tmp_path / n))
+    before = spark.conf.get(windows.PROVIDER)
+    assert same(windows.QUERIES[name](spark, data), duck.sql(windows.ORACLES[name]))
+    assert list(tmp_path.glob("stream/state/**/*.zip"))  # its own snapshots; the store on the heap has none
+    assert spark.conf.get(windows.PROVIDER) == before
