@@ -86,7 +86,7 @@ def test_appended_streams_bypass_the_driver(spark, data, duck):
     assert same(got, duck.sql(windows.ORACLES["stream_enriched"]))
 
 
-@pytest.mark.parametrize("name", ["stream_sessions"])
+@pytest.mark.parametrize("name", ["stream_sessions", "stream_unique"])
 def test_state_of_streams_lies_on_disk(spark, data, duck, tmp_path, monkeypatch, name):
     monkeypatch.setattr(windows, "fresh_path", lambda s, n: str(tmp_path / n))
     before = spark.conf.get(windows.PROVIDER)
