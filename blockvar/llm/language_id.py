@@ -22,7 +22,7 @@ import regex
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockvar.llm.common import free_column, give_back, slices, utf8
+from blockvar.llm.common import free_column, give_back, materialise, slices, utf8
 
 WIDTH = 256
 EMBED = 8
@@ -221,16 +221,20 @@ def language_table(docs: DataFrame) -> DataFrame:
 LOST_SHARE = 0.01
 
 
-def least_score(docs: DataFrame, net: ByteNetwork, share: float = LOST_SHARE) -> float:
-    """The ``share`` quantile of the scores of held-out labelled documents that are predicted right.
+def least_of_right(found: DataFrame, pred: str, score: str, share: float = LOST_SHARE) -> float | None:
+    """The exact ``share`` quantile of the scores of all held-out labelled documents that are predicted right; None without one.
 
-    At most ``DOCS_PER_LANG`` documents of each language are scored. Without one, the middle between the scores of a
-    guess and of certainty.
+    Scores have six places, so the counts that the quantile is read from do not grow with the documents.
     """
-    rows = docs.select(F.col("doc_id").alias("i"), F.col("lang").alias("l"), F.col("text").alias("t")).where("l IS NOT NULL AND t IS NOT NULL").where(~training_fold(F.col("i")))
-    chosen = sampled_ids(rows, DOCS_PER_LANG)
-    found = identify_languages(rows.where(F.col("i").isin(chosen)), net, text="t").where("lang_pred = l").select("lang_score").collect() if chosen else []
-    return float(np.quantile([r["lang_score"] for r in found], share)) if found else (1 + 1 / len(net.langs)) / 2
+    right = ~training_fold(F.col("doc_id")) & F.col("text").isNotNull() & (F.col(f"`{pred}`") == F.col("lang"))
+    return found.where(right).agg(F.percentile(F.col(f"`{score}`"), share)).first()[0]
+
+
+def least_score(docs: DataFrame, net: ByteNetwork, share: float = LOST_SHARE) -> float:
+    """``least_of_right`` of a network's predictions; the middle between the scores of a guess and of certainty if nothing is right."""
+    found = identify_languages(docs.select("doc_id", "text", "lang"), net)
+    least = least_of_right(found, *found.columns[-2:], share)
+    return (1 + 1 / len(net.langs)) / 2 if least is None else least
 
 
 def keep_identified(docs: DataFrame, least: float | None = None) -> DataFrame:
@@ -238,5 +242,9 @@ def keep_identified(docs: DataFrame, least: float | None = None) -> DataFrame:
     net = train_network(docs)
     found = identify_languages(docs, net)
     pred, score = found.columns[-2:]
-    bound = least_score(docs, net) if least is None else least
+    bound = least
+    if least is None:  # predictions are written once: the bound and the documents are read from them
+        found = materialise(found, "languages")
+        bound = least_of_right(found, pred, score)
+        bound = (1 + 1 / len(net.langs)) / 2 if bound is None else bound
     return found.where((F.col(pred) != UNKNOWN) & (F.col(score) >= bound)).select(*[f"`{c}`" for c in docs.columns])

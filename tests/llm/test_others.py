@@ -371,3 +371,13 @@ def test_special_tokens_are_read_as_the_library_reads_them():
     e = packing.Encoder(packing.default_vocabulary())
     for text in ("a<|endoftext|>b", "plain text", "", "é" * 50):
         assert e.encode(text).tolist() == e.slow(text)
+
+
+def test_least_score_is_of_all_held_out_documents(spark, data, monkeypatch):
+    docs = spark.read.parquet(f"{data}/documents.parquet")
+    monkeypatch.setattr(language_id, "DOCS_PER_LANG", 1)  # bounds the training sample alone
+    net = language_id.train_network(docs)
+    rows = [r for r in docs.collect() if r["lang"] is not None and r["text"] is not None and language_id.held_out(r["doc_id"])]
+    langs, scores = language_id.predict_texts(net, [r["text"].encode() for r in rows])
+    right = [s for r, a, s in zip(rows, langs, scores, strict=True) if a == r["lang"]]
+    assert language_id.least_score(docs, net) == pytest.approx(float(np.quantile(right, language_id.LOST_SHARE)), abs=2e-6)
