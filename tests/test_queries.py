@@ -93,3 +93,13 @@ def test_state_of_streams_lies_on_disk(spark, data, duck, tmp_path, monkeypatch,
     assert same(windows.QUERIES[name](spark, data), duck.sql(windows.ORACLES[name]))
     assert list(tmp_path.glob("stream/state/**/*.zip"))  # its own snapshots; the store on the heap has none
     assert spark.conf.get(windows.PROVIDER) == before
+
+
+READ_TABLES = ["block_count_curve"]
+
+
+@pytest.mark.parametrize("name", READ_TABLES)
+def test_tables_are_read(spark, data, duck, name):
+    found, sql = workloads.QUERIES | relational.QUERIES, workloads.ORACLES | relational.ORACLES
+    got = found[name](spark, data)
+    assert got.inputFiles() and same(got, duck.sql(sql[name]))
