@@ -95,7 +95,7 @@ def test_state_of_streams_lies_on_disk(spark, data, duck, tmp_path, monkeypatch,
     assert spark.conf.get(windows.PROVIDER) == before
 
 
-READ_TABLES = ["block_count_curve", "enough_block_rows"]
+READ_TABLES = ["block_count_curve", "enough_block_rows", "independence_pairs"]
 
 
 @pytest.mark.parametrize("name", READ_TABLES)
