@@ -95,7 +95,7 @@ def test_state_of_streams_lies_on_disk(spark, data, duck, tmp_path, monkeypatch,
     assert spark.conf.get(windows.PROVIDER) == before
 
 
-READ_TABLES = ["block_count_curve", "enough_block_rows", "independence_pairs", "independence_quads"]
+READ_TABLES = ["block_count_curve", "enough_block_rows", "independence_pairs", "independence_quads", "layout_manifest"]
 
 
 @pytest.mark.parametrize("name", READ_TABLES)
@@ -103,3 +103,10 @@ def test_tables_are_read(spark, data, duck, name):
     found, sql = workloads.QUERIES | relational.QUERIES, workloads.ORACLES | relational.ORACLES
     got = found[name](spark, data)
     assert got.inputFiles() and same(got, duck.sql(sql[name]))
+
+
+def test_manifest_tells_its_rows(spark, data):
+    from blockvar.sources.layout import view_layout
+
+    got = sorted(tuple(r) for r in workloads.QUERIES["layout_manifest"](spark, data).collect())
+    assert got == sorted(view_layout(spark, data, "orders").manifest)
