@@ -110,3 +110,11 @@ def test_manifest_tells_its_rows(spark, data):
 
     got = sorted(tuple(r) for r in workloads.QUERIES["layout_manifest"](spark, data).collect())
     assert got == sorted(view_layout(spark, data, "orders").manifest)
+
+
+def test_script_follows_its_table(spark, tmp_path):
+    blocks = []
+    for name, prices in (("even", [0.0, 1.0]), ("odd", [0.0, *[1.0] * 99])):
+        spark.createDataFrame([(p,) for p in prices], "o_totalprice double").write.parquet(str(tmp_path / name / "orders.parquet"))
+        blocks.append(relational.QUERIES["op_sql_script"](spark, str(tmp_path / name)).first())
+    assert blocks[0]["b"] > blocks[1]["b"] and blocks[1]["need"] == pytest.approx(0.0099 + (0.0099**2 + 0.0025) ** 0.5, abs=1e-6)
