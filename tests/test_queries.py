@@ -95,7 +95,7 @@ def test_state_of_streams_lies_on_disk(spark, data, duck, tmp_path, monkeypatch,
     assert spark.conf.get(windows.PROVIDER) == before
 
 
-READ_TABLES = ["block_count_curve", "enough_block_rows", "independence_pairs", "independence_quads", "layout_manifest", "op_udtf_positions"]
+READ_TABLES = ["block_count_curve", "enough_block_rows", "independence_pairs", "independence_quads", "layout_manifest", "op_udtf_positions", "tail_bounds"]
 
 
 @pytest.mark.parametrize("name", READ_TABLES)
