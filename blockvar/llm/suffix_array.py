@@ -13,11 +13,11 @@ on the string alone. Equal strings therefore have equal anchors at equal places,
    buckets. A context goes to every bucket that one of its strings belongs to; mostly that is one.
 3. Each bucket sorts its suffixes by multikey quicksort (eight bytes to a key) and compares neighbours: in a run of equal
    strings all but those of the least document are repeats. Runs that reach a bucket's lower end stay open: they are
-   repeats if an earlier bucket ends with the same string, which the buckets' ends, a flag for each, say.
+   repeats if an earlier bucket ends with the same string, which the buckets' ends, a flag for each, tell the homes.
 4. Homes merge the spans of their documents and cut them out.
 
 A passage that millions of documents share reaches the buckets once per home, not once per document. Nothing is collected
-but the sample of suffixes and the flags.
+but the sample of suffixes.
 
 Defined cases: a null text is empty; texts shorter than ``length`` lose nothing; a null id counts as smaller than any
 other; rows with equal ids never remove each other's bytes; an empty table gives an empty result; other columns are
@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from blockvar.llm.common import free_column, freeing, give_back, join_bytes, materialise, mix64, partitions
+from blockvar.llm.common import free_column, freeing, give_back, join_bytes, mix64, partitions
 
 LENGTH, GRAM = 50, 24
 MULTIPLIER = 0x9E3779B97F4A7C15
@@ -424,9 +424,9 @@ def bucket_of(meta: np.ndarray, context: np.ndarray, splitters: np.ndarray, leng
     return np.concatenate([none, *at]), np.concatenate([none, *bucket])
 
 
-def bucket_spans(batches: Iterable[pa.RecordBatch], splitters: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> Iterator[pa.RecordBatch]:
+def bucket_spans(batches: Iterable[pa.RecordBatch], splitters: np.ndarray, all_homes: int, length: int = LENGTH, gram: int = GRAM) -> Iterator[pa.RecordBatch]:
     """Step 3: sort the suffixes of one bucket and pass on the spans of its repeats by home. Spans of the run at the lower
-    end come apart (``open``); a row without a home says whether the run at the upper end ``goes_on``."""
+    end come apart (``open``); if the run at the upper end ``goes_on``, a row tells each of ``all_homes``."""
     metas, homes, flat, own, unpack, bucket = [], [], [], [], zstandard.ZstdDecompressor(), 0
     for batch in batches:
         for bucket, home, meta, context, spans in zip(*(batch.column(c).to_pylist() for c in ("bucket", "home", "meta", "context", "spans")), strict=True):  # noqa: B007
@@ -503,8 +503,9 @@ def bucket_spans(batches: Iterable[pa.RecordBatch], splitters: np.ndarray, lengt
         return {int(homes[a]): merge_spans(spans[a:b]).tobytes() for a, b in zip(*runs(homes), strict=True)}
 
     closed, open_ = by_home(found), by_home(pending)
-    rows = [(h, closed.get(h, b""), bucket, open_.get(h, b""), False) for h in sorted(closed | open_)] + [(-1, b"", bucket, b"", bool(goes_on))]
-    yield pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(zip(*rows, strict=True), SPANS, strict=True)], schema=SPANS)
+    rows = [(h, closed.get(h, b""), bucket, open_.get(h, b""), bool(goes_on)) for h in (range(all_homes) if goes_on else sorted(closed | open_))]
+    if rows:
+        yield pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(zip(*rows, strict=True), SPANS, strict=True)], schema=SPANS)
 
 
 def carried_buckets(splitters: np.ndarray, goes_on: set[int], length: int) -> frozenset[int]:
@@ -514,9 +515,10 @@ def carried_buckets(splitters: np.ndarray, goes_on: set[int], length: int) -> fr
     return frozenset(b + 1 for b, h in enumerate(heads) if ending.get(h, b + 1) <= b)
 
 
-def cut_rows(docs: pa.Table, spans: pa.Table, keep: str, carried: frozenset[int]) -> pa.Table:
-    """Step 4: texts of a home without their spans, as ``keep`` says. Open spans count if their bucket is ``carried`` into."""
+def cut_rows(docs: pa.Table, spans: pa.Table, keep: str, splitters: np.ndarray, length: int = LENGTH) -> pa.Table:
+    """Step 4: texts of a home without their spans, as ``keep`` says. Open spans count if their bucket is carried into."""
     table, _, raw = ordered(docs)
+    carried = carried_buckets(splitters, set(spans.filter(spans.column("goes_on")).column("bucket").to_pylist()), length)
     cuts = spans.column("spans").to_pylist() + [x for x, b in zip(spans.column("open").to_pylist(), spans.column("bucket").to_pylist(), strict=True) if b in carried]
     merged = merge_spans(np.concatenate([np.frombuffer(x, SPAN) for x in cuts] or [np.zeros(0, SPAN)]))
     edges = np.searchsorted(merged["row"], np.arange(len(raw) + 1))
@@ -593,13 +595,12 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, text: str = "text", do
     contexts = by_home.cogroup(live.groupBy("home")).applyInArrow(
         lambda key, left, right: context_rows(left, right, key[0].as_py(), splitters, length, gram) if len(left) else CONTEXTS.empty_table(), ddl(CONTEXTS)
     )
-    spans = materialise(contexts.repartitionById(len(splitters) + 1, "bucket").mapInArrow(freeing(lambda b: bucket_spans(b, splitters, length, gram)), ddl(SPANS)), "suffix-spans")
-    carried = carried_buckets(splitters, {r["bucket"] for r in spans.where("goes_on").select("bucket").collect()}, length)  # a flag for each bucket
-    spans = spans.where("home >= 0").select("home", "spans", "bucket", "open")
+    # spans and flags stay in the job, so that the documents' one exchange by home serves both cogroups
+    spans = contexts.repartitionById(len(splitters) + 1, "bucket").mapInArrow(freeing(lambda b: bucket_spans(b, splitters, buckets, length, gram)), ddl(SPANS))
     counts = [T.StructField(c, T.LongType()) for c in ("n_bytes", "n_removed", "n_spans")]
     name, kind = KEPT[keep]
     schema = T.StructType([T.StructField("doc_id", T.LongType()), *rows.schema.fields[2:-1], *counts, T.StructField(name, T.BinaryType() if kind == "binary" else T.StringType())])
-    done = by_home.cogroup(spans.groupBy("home")).applyInArrow(lambda left, right: cut_rows(left, right, keep, carried), schema)
+    done = by_home.cogroup(spans.groupBy("home")).applyInArrow(lambda left, right: cut_rows(left, right, keep, splitters, length), schema)
     names = [free_column(docs.select(*[f"`{c}`" for c in others]) if others else docs.select(), c) for c in ("n_bytes", "n_removed", "n_spans", done.columns[-1])]
     return done.select("doc_id", *[F.col(f"c{i}").alias(c) for i, c in enumerate(others)], *[F.col(c).alias(n) for c, n in zip(done.columns[-4:], names, strict=True)])
 

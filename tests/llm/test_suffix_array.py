@@ -92,3 +92,11 @@ def test_odd_tables(odd_docs):
     assert sa.remove_repeats(odd_docs.limit(0)).count() == 0
     with pytest.raises(ValueError):
         sa.remove_repeats(odd_docs, 1)
+
+
+def test_documents_are_dealt_to_homes_once(spark, data):
+    found = sa.remove_repeats(spark.read.parquet(f"{data}/documents.parquet").select("doc_id", "text"), keep="digest")
+    found.collect()
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    final = plan.split("== Initial Plan ==")[0]
+    assert final.count("FlatMapCoGroupsInArrow") == 2 and "ReusedExchange" in final
