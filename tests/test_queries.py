@@ -95,6 +95,33 @@ def test_state_of_streams_lies_on_disk(spark, data, duck, tmp_path, monkeypatch,
     assert spark.conf.get(windows.PROVIDER) == before
 
 
+def test_state_of_a_small_stream_has_few_stores(spark, data, duck, tmp_path, monkeypatch):
+    """More partitions than the table is worth: each would open a store and save it for every batch."""
+    monkeypatch.setattr(windows, "fresh_path", lambda s, n: str(tmp_path / n))
+    before = spark.conf.get(windows.PARTITIONS)
+    spark.conf.set(windows.PARTITIONS, "24")
+    try:
+        assert same(windows.QUERIES["stream_unique"](spark, data), duck.sql(windows.ORACLES["stream_unique"]))
+        assert spark.conf.get(windows.PARTITIONS) == "24"
+    finally:
+        spark.conf.set(windows.PARTITIONS, before)
+    stores = [p for p in (tmp_path / "stream/state/0").iterdir() if p.name.isdigit()]
+    assert len(stores) == spark.sparkContext.defaultParallelism
+    assert all(spark.conf.get(k, None) != "false" for k in windows.STATE)
+
+
+def test_repeats_go_over_batches(spark, tmp_path):
+    from pyspark.sql.types import StructType
+
+    source = str(tmp_path / "in")
+    # repeats in a batch and in the next one go; rows without a time stay
+    for rows in ([(1, "2024-01-01 00:00:00"), (1, "2024-01-01 00:01:00"), (2, "2024-01-01 05:00:00")], [(2, "2024-01-01 05:05:00"), (3, None), (4, "2024-01-01 05:06:00")]):
+        spark.createDataFrame(rows, "event_id long, t string").selectExpr("event_id", "CAST(t AS timestamp) AS ts").coalesce(1).write.mode("append").parquet(source)
+    stream = windows.stream_of(spark, source, StructType.fromDDL("event_id long, ts timestamp"))
+    got = windows.drain(windows.unique_events(stream), partitions=2)
+    assert sorted(r["event_id"] for r in got.collect()) == [1, 2, 3, 4]
+
+
 READ_TABLES = ["block_count_curve", "enough_block_rows", "independence_pairs", "independence_quads", "layout_manifest", "op_udtf_positions", "tail_bounds"]
 
 
