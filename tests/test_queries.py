@@ -145,3 +145,27 @@ def test_script_follows_its_table(spark, tmp_path):
         spark.createDataFrame([(p,) for p in prices], "o_totalprice double").write.parquet(str(tmp_path / name / "orders.parquet"))
         blocks.append(relational.QUERIES["op_sql_script"](spark, str(tmp_path / name)).first())
     assert blocks[0]["b"] > blocks[1]["b"] and blocks[1]["need"] == pytest.approx(0.0099 + (0.0099**2 + 0.0025) ** 0.5, abs=1e-6)
+
+
+def test_join_nl_is_the_join_of_all_orders_and_customers(spark, data, duck):
+    got = relational.QUERIES["op_join_nl"](spark, data)
+    assert "CartesianProduct" in got._jdf.queryExecution().executedPlan().toString()
+    assert same(got, duck.sql("SELECT c_mktsegment, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_mktsegment"))
+    assert same(got, duck.sql(relational.ORACLES["op_join_nl"]))
+    assert relational.ORACLES["op_join_nl"] == relational.ORACLES["op_join_merge"]
+
+
+def test_join_nl_on_odd_keys(spark, tmp_path):
+    """Keys that are null, negative, wide, missing or held by several customers, and one of more orders than a block holds."""
+    import duckdb
+
+    n, con = 2 * relational.BLOCK_ROWS + 5, duckdb.connect()
+    con.sql(f"CREATE TABLE orders AS SELECT i AS o_orderkey, CASE WHEN i < {n} THEN 7 WHEN i % 5 = 0 THEN NULL WHEN i % 5 = 1 THEN -i WHEN i % 5 = 2 THEN i + 9000000000000000000 ELSE i % 300 END AS o_custkey, CAST(i % 1000 AS DOUBLE) AS o_totalprice FROM range({n + 2000}) t(i)")
+    con.sql("CREATE TABLE customer AS SELECT DISTINCT o_custkey AS c_custkey, CASE WHEN o_custkey % 4 <> 0 THEN 'S' || o_custkey % 4 END AS c_mktsegment FROM orders WHERE o_custkey IS NULL OR o_custkey % 3 <> 0 UNION ALL SELECT 7, 'twice' UNION ALL SELECT NULL, 'none'")
+    for t in ("orders", "customer"):
+        con.sql(f"COPY {t} TO '{tmp_path}/{t}.parquet' (FORMAT parquet)")
+    want = sorted(con.sql(relational.ORACLES["op_join_nl"]).fetchall(), key=str)
+    assert sorted(map(tuple, relational.QUERIES["op_join_nl"](spark, str(tmp_path)).collect()), key=str) == want
+    assert sum(r[1] for r in want) > 2 * n
+    con.sql(f"COPY (SELECT * FROM orders WHERE false) TO '{tmp_path}/orders.parquet' (FORMAT parquet)")
+    assert relational.QUERIES["op_join_nl"](spark, str(tmp_path)).collect() == []
